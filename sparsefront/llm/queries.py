@@ -25,6 +25,9 @@ def _classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {
+    "op3_mix_sources": _op("mixing", "mixture", "documents"),
     "op4_jaccard_join": _op("jaccard_join", "jaccard_components", "documents"),
+    "op6_quality_nbsvm": _classifier,
+    "op10_pack_dp": _op("packing", "pack_documents", "documents"),
 }
 ORACLES: dict[str, str] = {}
