@@ -28,6 +28,7 @@ QUERIES = {
     "op3_mix_sources": _op("mixing", "mixture", "documents"),
     "op4_jaccard_join": _op("jaccard_join", "jaccard_components", "documents"),
     "op6_quality_nbsvm": _classifier,
+    "op8_huffman_ids": _op("huffman", "encoded_documents", "documents"),
     "op10_pack_dp": _op("packing", "pack_documents", "documents"),
 }
 ORACLES: dict[str, str] = {}
