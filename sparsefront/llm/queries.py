@@ -25,10 +25,12 @@ def _classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {
+    "op1_cover_tree_top_k": _op("cover_tree", "nearest_embeddings", "embeddings"),
     "op3_mix_sources": _op("mixing", "mixture", "documents"),
     "op4_jaccard_join": _op("jaccard_join", "jaccard_components", "documents"),
     "op6_quality_nbsvm": _classifier,
     "op8_huffman_ids": _op("huffman", "encoded_documents", "documents"),
+    "op9_nn_descent": _op("nn_descent", "near_embeddings", "embeddings"),
     "op10_pack_dp": _op("packing", "pack_documents", "documents"),
 }
 ORACLES: dict[str, str] = {}
