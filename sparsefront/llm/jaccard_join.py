@@ -146,8 +146,23 @@ def _describe(num: int, den: int, k: int):
     return run
 
 
+def sketch(values: np.ndarray) -> bytes:
+    """Parities of the set's elements by place in a power of two of bits, four for each element or more. Each element in which two sets
+    differ flips one bit, so the number of bits in which two sketches differ is at most that of elements."""
+    m = max(256, 1 << max(0, (4 * len(values) - 1).bit_length()))
+    place = mix(values ^ np.uint64(0x8EBC6AF09C88C6E3)) & np.uint64(m - 1)
+    return np.packbits(np.bincount(place.astype(np.int64), minlength=m).astype(np.uint8) & 1).tobytes()
+
+
+def folded(bits: np.ndarray, size: int) -> np.ndarray:
+    """A sketch brought to fewer bytes."""
+    while len(bits) > size:
+        bits = bits[: len(bits) // 2] ^ bits[len(bits) // 2 :]
+    return bits
+
+
 def _sets(k: int):
-    """(id, ..., text) to (id, ..., n, toks)."""
+    """(id, ..., text) to (id, ..., n, toks, bits, s0 to s3: the sketch folded to 256 bits)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -155,7 +170,9 @@ def _sets(k: int):
             for lo, hi in parts(off):
                 v, o = shingle_sets(data[off[lo] : off[hi]], off[lo : hi + 1] - off[lo], k)
                 own = [b.column(i).slice(lo, hi - lo) for i in range(b.num_columns - 1)]
-                yield pa.record_batch([*own, pa.array(np.diff(o)), binary_column(v, o)], [*b.schema.names[:-1], "n", "toks"])
+                bits = [sketch(v[x:y]) for x, y in zip(o, o[1:], strict=False)]
+                small = np.array([folded(np.frombuffer(x, np.uint8), 32) for x in bits], np.uint8).reshape(hi - lo, 32).view(np.int64)
+                yield pa.record_batch([*own, pa.array(np.diff(o)), binary_column(v, o), pa.array(bits, pa.binary()), *(pa.array(np.ascontiguousarray(small[:, i])) for i in range(4))], [*b.schema.names[:-1], "n", "toks", "bits", "s0", "s1", "s2", "s3"])
 
     return run
 
@@ -254,8 +271,30 @@ def _similar(num: int, den: int):
     return run
 
 
+def _plausible(num: int, den: int):
+    """Drops pairs whose sketches differ in more bits than similar sets differ in elements."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            keep = []
+            for n, m, x, y in zip(b.column(2).to_pylist(), b.column(3).to_pylist(), b.column(4), b.column(5), strict=True):
+                if min(n, m) * den < max(n, m) * num:
+                    keep.append(False)
+                    continue
+                x, y = np.frombuffer(x.as_buffer(), np.uint8), np.frombuffer(y.as_buffer(), np.uint8)
+                size = min(len(x), len(y))
+                keep.append(int(np.bitwise_count(folded(x, size) ^ folded(y, size)).sum()) * (den + num) <= (n + m) * (den - num))
+            keep = pa.array(keep, pa.bool_())
+            yield pa.record_batch([b.column(0).filter(keep), b.column(1).filter(keep)], ["a", "b"])
+
+    return run
+
+
 def verified(s: Scratch, pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
-    """The pairs (a, b) whose sets reach the threshold."""
+    """The pairs (a, b) whose sets reach the threshold: by their sketches first, which only rule out, then by the sets."""
+    left = sets.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("bits").alias("xa"))
+    right = sets.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("bits").alias("xb"))
+    pairs = s.save(pairs.join(left, "a").join(right, "b").select("a", "b", "na", "nb", "xa", "xb").mapInArrow(_plausible(num, den), "a long, b long"))
     left = sets.select(F.col("id").alias("a"), F.col("toks").alias("ta"))
     right = sets.select(F.col("id").alias("b"), F.col("toks").alias("tb"))
     both = pairs.join(left, "a").join(right, "b").select("a", "b", "ta", "tb")
@@ -280,7 +319,7 @@ def jaccard_components(spark: SparkSession, docs: DataFrame, num: int = 80, den:
         pairs = s.save(votes.groupBy("id").agg(F.max_by("hub", F.struct("count", -F.col("hub"))).alias("b")).select(F.col("id").alias("a"), "b"))
         s.drop(early, hub)
         ids = s.save(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct())
-        sets = s.save(known.join(ids.hint("shuffle_hash"), "doc_id").select(F.col("doc_id").alias("id"), "text").mapInArrow(_sets(k), "id long, n long, toks binary").dropDuplicates(["id"]))
+        sets = s.save(known.join(ids.hint("shuffle_hash"), "doc_id").select(F.col("doc_id").alias("id"), "text").mapInArrow(_sets(k), "id long, n long, toks binary, bits binary, s0 long, s1 long, s2 long, s3 long").dropDuplicates(["id"]))
         s.sweep()
         links = verified(s, pairs, sets, num, den)
         s.drop(sets)
@@ -300,11 +339,11 @@ def jaccard_components(spark: SparkSession, docs: DataFrame, num: int = 80, den:
             comps = s.save(shared.select("comp").distinct())
             due = label.join(comps, "comp").select(F.col("id").alias("doc_id"), "comp")
             text = known.join(due.hint("shuffle_hash"), "doc_id").select(F.col("doc_id").alias("id"), "comp", "text")
-            sets = s.save(text.mapInArrow(_sets(k), "id long, comp long, n long, toks binary").dropDuplicates(["id"]))
+            sets = s.save(text.mapInArrow(_sets(k), "id long, comp long, n long, toks binary, bits binary, s0 long, s1 long, s2 long, s3 long").dropDuplicates(["id"]))
             s.sweep()
-            rows = s.save(sets.mapInArrow(_rows(num, den), "key long, id long, comp long, n long, flag int").join(keys, "key"))
+            rows = s.save(sets.select("id", "comp", "n", "toks").mapInArrow(_rows(num, den), "key long, id long, comp long, n long, flag int").join(keys, "key"))
             s.sweep()
-            links = links.unionByName(_across(s, rows, sets.select("id", "n", "toks"), num, den))
+            links = links.unionByName(_across(s, rows, sets, num, den))
             final = components(s, links)
         else:
             final = first
@@ -315,21 +354,39 @@ def jaccard_components(spark: SparkSession, docs: DataFrame, num: int = 80, den:
 
 
 def _across(s: Scratch, rows: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
-    """Links between different components: first one pair for each (entry, component), and once components have
-    grown together by these, all pairs of sets that still lie in different ones."""
-    found = None
-    label = s.save(rows.select("id", "comp").distinct())
-    hub = rows.groupBy("key").agg(F.min("comp").alias("hub_comp"))
-    least = rows.groupBy("key", "comp").agg(F.min("id").alias("one"))
-    head = least.join(hub, "key").where("comp = hub_comp").select("key", F.col("one").alias("b"), "hub_comp")
-    star = s.save(least.join(head, "key").where("comp <> hub_comp").select(F.least("one", "b").alias("a"), F.greatest("one", "b").alias("b")).distinct())
-    found = verified(s, star, sets, num, den)
-    grown = components(s, found.join(label.select(F.col("id").alias("a"), F.col("comp").alias("ca")), "a").join(label.select(F.col("id").alias("b"), F.col("comp").alias("cb")), "b").select(F.col("ca").alias("a"), F.col("cb").alias("b")))
-    now = s.save(rows.join(grown.withColumnRenamed("id", "comp"), "comp", "left").select("key", "id", "n", "flag", F.coalesce("component", "comp").alias("comp")))
-    mixed = s.save(now.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.max(F.col("flag").bitwiseAND(PROBE)).alias("p")).where("lo < hi and p > 0").select("key"))
-    left = now.where(F.col("flag").bitwiseAND(PROBE) > 0).join(mixed, "key").select("key", F.col("id").alias("x"), F.col("n").alias("nx"), F.col("comp").alias("cx"), F.col("flag").alias("fx"))
-    right = now.join(mixed, "key").select("key", F.col("id").alias("y"), F.col("n").alias("ny"), F.col("comp").alias("cy"), F.col("flag").alias("fy"))
-    left, right = s.save(left), s.save(right)
-    both = left.join(right, "key").where((F.col("cx") != F.col("cy")) & (F.col("nx") <= F.col("ny")) & (F.col("ny") * num <= F.col("nx") * den) & (F.col("fx").bitwiseOR(F.col("fy")).bitwiseAND(EXACT) > 0))
-    pairs = s.save(both.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct().join(star, ["a", "b"], "left_anti"))
+    """Links between different components. Rounds first try one pair for each (entry, component), so that components grow together at a
+    cost in proportion to the entries; then all pairs of sets that share an entry and still lie in different components are tried. The join
+    on entries compares sizes and 256-bit sketches, so it puts out few pairs that aren't similar."""
+    done = s.save(s.spark.createDataFrame([], "a long, b long"))
+    found, label = done, s.save(rows.select("id", "comp").distinct())
+    now = rows
+    for _ in range(3):
+        hub = now.groupBy("key").agg(F.min("comp").alias("hub_comp"))
+        least = now.groupBy("key", "comp").agg(F.min("id").alias("one"))
+        head = least.join(hub, "key").where("comp = hub_comp").select("key", F.col("one").alias("b"), "hub_comp")
+        star = least.join(head, "key").where("comp <> hub_comp").select(F.least("one", "b").alias("a"), F.greatest("one", "b").alias("b")).distinct()
+        star = s.save(star.join(done, ["a", "b"], "left_anti"))
+        new = verified(s, star, sets, num, den)
+        s.sweep()
+        if new.isEmpty():
+            break
+        done, found = s.save(done.unionByName(star)), found.unionByName(new)
+        la, lb = label.select(F.col("id").alias("a"), F.col("comp").alias("ca")), label.select(F.col("id").alias("b"), F.col("comp").alias("cb"))
+        grown = components(s, new.join(la, "a").join(lb, "b").select(F.col("ca").alias("a"), F.col("cb").alias("b")))
+        grown = grown.withColumnRenamed("id", "comp")
+        label = s.save(label.join(grown, "comp", "left").select("id", F.coalesce("component", "comp").alias("comp")))
+        now = now.join(grown, "comp", "left").select("key", "id", "n", "flag", F.coalesce("component", "comp").alias("comp"))
+        mixed = now.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.max(F.col("flag").bitwiseAND(PROBE)).alias("p"))
+        mixed = s.save(mixed.where("lo < hi and p > 0").select("key"))
+        now = s.save(now.join(mixed, "key"))
+        s.sweep()
+    now = s.save(now.join(sets.select("id", "s0", "s1", "s2", "s3"), "id"))
+    left = now.where(F.col("flag").bitwiseAND(PROBE) > 0).select("key", *[F.col(c).alias(f"x_{c}") for c in now.columns if c != "key"])
+    right = now.select("key", *[F.col(c).alias(f"y_{c}") for c in now.columns if c != "key"])
+    apart = sum((F.bit_count(F.col(f"x_s{i}").bitwiseXOR(F.col(f"y_s{i}"))) for i in range(4)), F.lit(0))
+    on = (left["key"] == right["key"]) & (F.col("x_comp") != F.col("y_comp")) & (F.col("x_n") <= F.col("y_n")) & (F.col("y_n") * num <= F.col("x_n") * den)
+    on &= (F.col("x_flag").bitwiseOR(F.col("y_flag")).bitwiseAND(EXACT) > 0) & (apart * (den + num) <= (F.col("x_n") + F.col("y_n")) * (den - num))
+    pairs = left.join(right, on).select(F.least("x_id", "y_id").alias("a"), F.greatest("x_id", "y_id").alias("b")).distinct()
+    pairs = s.save(pairs.join(done, ["a", "b"], "left_anti"))
+    s.sweep()
     return s.save(found.unionByName(verified(s, pairs, sets, num, den)))

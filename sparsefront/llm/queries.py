@@ -26,11 +26,13 @@ def _classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     "op1_cover_tree_top_k": _op("cover_tree", "nearest_embeddings", "embeddings"),
+    "op2_shard_table": _op("sharding", "sharded_documents", "documents"),
     "op3_mix_sources": _op("mixing", "mixture", "documents"),
     "op4_jaccard_join": _op("jaccard_join", "jaccard_components", "documents"),
     "op6_quality_nbsvm": _classifier,
+    "op7_chat_collapse": _op("chat", "chat_documents", "conversations"),
     "op8_huffman_ids": _op("huffman", "encoded_documents", "documents"),
     "op9_nn_descent": _op("nn_descent", "near_embeddings", "embeddings"),
     "op10_pack_dp": _op("packing", "pack_documents", "documents"),
 }
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {"op7_chat_collapse": import_module(f"{__package__}.chat").ORACLE}
