@@ -29,6 +29,7 @@ QUERIES = {
     "op2_shard_table": _op("sharding", "sharded_documents", "documents"),
     "op3_mix_sources": _op("mixing", "mixture", "documents"),
     "op4_jaccard_join": _op("jaccard_join", "jaccard_components", "documents"),
+    "op5_html_main_text": _op("html_text", "main_text", "pages"),
     "op6_quality_nbsvm": _classifier,
     "op7_chat_collapse": _op("chat", "chat_documents", "conversations"),
     "op8_huffman_ids": _op("huffman", "encoded_documents", "documents"),
