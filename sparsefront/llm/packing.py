@@ -79,7 +79,7 @@ def closing(rest: int, size: int, inside: float = 16.0) -> tuple[float, list[int
     return min(best, (inside * (len(lengths) - 1), lengths))
 
 
-def pack_run(docs: list[tuple[object, np.ndarray]], ends: np.ndarray, size: int, at_sentence: float = 4.0, inside: float = 12.0, grid: int = 32):
+def pack_run(docs: list[tuple[object, np.ndarray]], ends: np.ndarray, size: int, at_sentence: float = 4.0, inside: float = 12.0, grid: int = 64):
     """Windows of one run: yields (doc index, start, length, window, offset)."""
     lengths = np.array([len(x) for _, x in docs], np.int64)
     if not len(lengths):

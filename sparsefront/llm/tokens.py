@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import os
 import re
+from array import array
 
 import numpy as np
 
@@ -41,7 +42,7 @@ class Encoder:
             memory.clear()
             new = list(set(parts))
         for p, e in zip(new, self.tok.encode_batch_fast([lead + p for p in new], add_special_tokens=False), strict=True):
-            memory[p] = np.array(e.ids, "<u2").tobytes()
+            memory[p] = array("H", e.ids).tobytes()
 
     def _joined(self, memory: dict[str, bytes], parts: list[str], lead: str = "") -> bytes:
         try:
