@@ -10,6 +10,7 @@ import gc
 import io
 import os
 import tempfile
+import time
 import uuid
 import zipfile
 from contextlib import contextmanager
@@ -84,6 +85,7 @@ class Scratch:
         """Let Spark's cleaner remove the shuffle files of finished statements."""
         gc.collect()
         self.spark.sparkContext._jvm.System.gc()
+        time.sleep(0.5)
 
     def drop(self, *frames: DataFrame) -> None:
         for df in frames:
@@ -106,6 +108,21 @@ def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
+def likely_in(df: DataFrame, column: str, keys: DataFrame, bits: int = 24, most: int = 1 << 22) -> DataFrame:
+    """Rows of df whose column may be among keys (one column of that name), before the join that decides.
+
+    The keys' hashes set bits in a map of fixed size, kept as at most 2**18 rows of 64-bit words, which is broadcast; so rows that the join would drop are
+    not shuffled to it. With more than ``most`` keys the map would be full, and df is returned as it is.
+    """
+    if keys.count() > most:
+        return df
+    place = F.xxhash64(column).bitwiseAND((1 << bits) - 1)
+    at = keys.select(place.alias("_at"))
+    word = at.groupBy(F.shiftright("_at", 6).alias("_word")).agg(F.expr("bit_or(shiftleft(1L, cast(_at & 63 as int)))").alias("_bits"))
+    hit = df.withColumn("_at", place).withColumn("_word", F.shiftright("_at", 6)).join(F.broadcast(word), "_word")
+    return hit.where(F.expr("(_bits & shiftleft(1L, cast(_at & 63 as int))) <> 0")).select(*df.columns)
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """A full-avalanche 64-bit finaliser."""
     with np.errstate(over="ignore"):

@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Scratch, components, mix, partitions
+from .common import Scratch, components, likely_in, mix, partitions
 from .shingles import binary_column, parts, raw, shingle_sets
 
 PROBE, EXACT = 1, 2
@@ -307,6 +307,8 @@ def jaccard_components(spark: SparkSession, docs: DataFrame, num: int = 80, den:
     known = docs.where("doc_id is not null")
     with Scratch(spark) as s:
         seen = s.save(docs.mapInArrow(_describe(num, den, k), "doc_id long, n long, f1 long, f2 long, keys array<long>"), rows=4000)
+        if seen.select("doc_id").distinct().count() < seen.count():  # repeated rows: one of each for the links
+            known = known.dropDuplicates(["doc_id"])
         real = seen.where("n > 0 and doc_id is not null")
         class_of = s.save(real.groupBy("f1", "f2", "n").agg(F.min("doc_id").alias("rep")))
         member = s.save(real.join(class_of, ["f1", "f2", "n"]).select("doc_id", "rep", "n", F.when(F.col("doc_id") == F.col("rep"), F.col("keys")).alias("keys")))
@@ -319,7 +321,7 @@ def jaccard_components(spark: SparkSession, docs: DataFrame, num: int = 80, den:
         pairs = s.save(votes.groupBy("id").agg(F.max_by("hub", F.struct("count", -F.col("hub"))).alias("b")).select(F.col("id").alias("a"), "b"))
         s.drop(early, hub)
         ids = s.save(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct())
-        sets = s.save(known.join(ids.hint("shuffle_hash"), "doc_id").select(F.col("doc_id").alias("id"), "text").mapInArrow(_sets(k), "id long, n long, toks binary, bits binary, s0 long, s1 long, s2 long, s3 long").dropDuplicates(["id"]))
+        sets = s.save(likely_in(known, "doc_id", ids).join(ids.hint("shuffle_hash"), "doc_id").select(F.col("doc_id").alias("id"), "text").mapInArrow(_sets(k), "id long, n long, toks binary, bits binary, s0 long, s1 long, s2 long, s3 long"))
         s.sweep()
         links = verified(s, pairs, sets, num, den)
         s.drop(sets)
@@ -337,11 +339,12 @@ def jaccard_components(spark: SparkSession, docs: DataFrame, num: int = 80, den:
         if not shared.isEmpty():
             keys = s.save(shared.select("key").distinct())
             comps = s.save(shared.select("comp").distinct())
-            due = label.join(comps, "comp").select(F.col("id").alias("doc_id"), "comp")
-            text = known.join(due.hint("shuffle_hash"), "doc_id").select(F.col("doc_id").alias("id"), "comp", "text")
-            sets = s.save(text.mapInArrow(_sets(k), "id long, comp long, n long, toks binary, bits binary, s0 long, s1 long, s2 long, s3 long").dropDuplicates(["id"]))
+            due = s.save(label.join(comps, "comp").select(F.col("id").alias("doc_id"), "comp"))
+            text = likely_in(known, "doc_id", due.select("doc_id")).join(due.hint("shuffle_hash"), "doc_id").select(F.col("doc_id").alias("id"), "comp", "text")
+            sets = s.save(text.mapInArrow(_sets(k), "id long, comp long, n long, toks binary, bits binary, s0 long, s1 long, s2 long, s3 long"))
             s.sweep()
-            rows = s.save(sets.select("id", "comp", "n", "toks").mapInArrow(_rows(num, den), "key long, id long, comp long, n long, flag int").join(keys, "key"))
+            rows = sets.select("id", "comp", "n", "toks").mapInArrow(_rows(num, den), "key long, id long, comp long, n long, flag int")
+            rows = s.save(likely_in(rows, "key", keys).join(keys, "key"))
             s.sweep()
             links = links.unionByName(_across(s, rows, sets, num, den))
             final = components(s, links)
