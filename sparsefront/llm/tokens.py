@@ -8,15 +8,24 @@ Ids are little-endian unsigned 16-bit integers while they travel; both vocabular
 
 from __future__ import annotations
 
+import codecs
+import json
 import os
 import re
 from array import array
 
 import numpy as np
+import regex
 
 MOST = 1_000_000  # remembered parts; beyond it the memory starts anew
 _CUT = re.compile(r"(?<=\S)(?= (?=\S))")
 _NEAR = re.compile(r" \s|\s ")
+#: How the byte-level vocabulary splits a text, and the bytes that stand for themselves in both vocabularies; the others are letters from 256 on.
+BYTE_LEVEL_SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
+_SELF = [*range(33, 127), *range(161, 173), *range(174, 256)]
+_REST = [b for b in range(256) if b not in _SELF]
+_LETTERS = "".join(chr(b) if b in _SELF else chr(256 + _REST.index(b)) for b in range(256))
+_SIMPLE = re.compile(r"[!-~\xa1-\u024f]+").fullmatch  # letters of which all editions of Unicode think alike
 
 
 class Encoder:
@@ -33,6 +42,10 @@ class Encoder:
         self.tok = Tokenizer.from_file(path)
         self.tok.encode_special_tokens = True
         self.spaced = not name.startswith("word")
+        steps = json.loads(self.tok.to_str())["pre_tokenizer"].get("pretokenizers", [])
+        own = next((x["pattern"]["Regex"] for x in steps if "Regex" in x.get("pattern", {})), BYTE_LEVEL_SPLIT)
+        self.split = regex.compile(own).findall
+        self.stem: dict[str, bytes] = {}  # of what a part is split into
         self.whole: dict[str, bytes] = {}
         self.after: dict[str, bytes] = {}
 
@@ -41,8 +54,30 @@ class Encoder:
         if len(memory) + len(new) > MOST:
             memory.clear()
             new = list(set(parts))
-        for p, e in zip(new, self.tok.encode_batch_fast([lead + p for p in new], add_special_tokens=False), strict=True):
-            memory[p] = array("H", e.ids).tobytes()
+        rest = new
+        if lead or not self.spaced:
+            some = [p for p in new if _SIMPLE(p) and "<|" not in p]
+            normal = some
+            if self.tok.normalizer:
+                normal = self.tok.normalizer.normalize_str(" ".join(some)).split(" ")
+            if len(normal) == len(some):
+                self._by_stems(memory, some, normal, lead)
+                rest = [p for p in new if p not in memory]
+        if rest:
+            for p, e in zip(rest, self.tok.encode_batch_fast([lead + p for p in rest], add_special_tokens=False), strict=True):
+                memory[p] = array("H", e.ids).tobytes()
+
+    def _by_stems(self, memory: dict[str, bytes], parts: list[str], normal: list[str], lead: str) -> None:
+        """The library's steps for parts without white space: split, bytes to letters, merges; what parts share is merged once."""
+        stem, split, tokenize, decode = self.stem, self.split, self.tok.model.tokenize, codecs.charmap_decode
+        if len(stem) > MOST:
+            stem.clear()
+        for p, q in zip(parts, normal, strict=True):
+            got = split(lead + q)
+            for w in got:
+                if w not in stem:
+                    stem[w] = array("H", [t.id for t in tokenize(decode(w.encode(), "strict", _LETTERS)[0])]).tobytes()
+            memory[p] = stem[got[0]] if len(got) == 1 else b"".join([stem[w] for w in got])
 
     def _joined(self, memory: dict[str, bytes], parts: list[str], lead: str = "") -> bytes:
         try:
