@@ -15,7 +15,7 @@ def kron(scale: int, seed: int = 42) -> str:
     src = " + ".join(f"(case when u{k} >= {a + b!r}::double then {1 << k} else 0 end)" for k in range(scale))
     dst = " + ".join(f"(case when (u{k} >= {a!r}::double and u{k} < {a + b!r}::double) or u{k} >= {a + b + c!r}::double then {1 << k} else 0 end)" for k in range(scale))
     cols = ", ".join(f"{x} as u{k}" for k, x in enumerate(u))
-    return _both(f"p as (select a, b, w from (select {src} as a, {dst} as b, 1 as w from (select {cols} from range({EDGE_FACTOR << scale}) t(i))) where a <> b)")
+    return _both(f"p as (select a, b, w from (select ({src})::bigint as a, ({dst})::bigint as b, 1 as w from (select {cols} from range({EDGE_FACTOR << scale}) t(i))) where a <> b)")
 
 
 VIEWS = {
@@ -38,7 +38,7 @@ VIEWS = {
         s as (select a.vec_id as i, b.vec_id as j, list_cosine_similarity(a.x, b.x) as c from nv a join nv b on a.vec_id <> b.vec_id),
         """ + _both("p as (select i as a, j as b, cast(round(1e6 * (1 - c)) as bigint) as w from (select *, row_number() over (partition by i order by c desc, j) as k from s) where k <= 6)"),
     "coactive": "u as (select distinct user_id, floor(epoch_ms(ts) / 600000) as slot from events), " + _both("p as (select distinct x.user_id as a, y.user_id as b, 1 as w from u x join u y on x.slot = y.slot and x.user_id < y.user_id)"),
-    "lattice": "t as (select i from range(600) r(i)), " + _both("p as (select i as a, i + 1 as b, 1 as w from t where i % 30 < 29 union all select i, i + 30, 1 from t where i < 570)"),
+    "lattice": "t as (select i from range(600) r(i)), " + _both("p as (select i::bigint as a, i::bigint + 1 as b, 1 as w from t where i % 30 < 29 union all select i, i + 30, 1 from t where i < 570)"),
     "kron10": kron(10),
 }
 VERTICES = "v as (select src as id from e union select dst from e)"
