@@ -24,8 +24,8 @@ VIEWS = {
     "hierarchy": """e as (select distinct src, dst, 1::bigint as w from (select n_regionkey::bigint * 8 as src, n_nationkey::bigint * 8 + 1 as dst from nation
         union all select c_nationkey::bigint * 8 + 1, c_custkey * 8 + 2 from customer union all select o_custkey * 8 + 2, o_orderkey * 8 + 3 from orders
         union all select l_orderkey * 8 + 3, l_partkey * 8 + 4 from lineitem))""",
-    "timeline": _both("""p as (select event_id * 8 + 6 as a, nx * 8 + 6 as b, gap as w from (select event_id, lead(event_id) over u as nx, lead(epoch_ms(ts)) over u - epoch_ms(ts) as gap
-        from events window u as (partition by user_id order by epoch_ms(ts), event_id)) where nx is not null)"""),
+    "timeline": _both("""p as (select event_id * 8 + 6 as a, nx * 8 + 6 as b, gap as w from (select event_id, lead(event_id) over u as nx, lead(epoch_us(ts) // 1000) over u - epoch_us(ts) // 1000 as gap
+        from events window u as (partition by user_id order by epoch_us(ts) // 1000, event_id)) where nx is not null)"""),
     "weblink": """l as (select distinct 'page:' || page_id as x, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) as y from pages),
         ids as (select n, row_number() over (order by n) - 1 as id from (select x as n from l union select y from l)),
         """ + _both("p as (select i.id as a, j.id as b, 1 as w from l join ids i on l.x = i.n join ids j on l.y = j.n)"),
