@@ -298,7 +298,7 @@ def verified(s: Scratch, pairs: DataFrame, sets: DataFrame, num: int, den: int)
     left = sets.select(F.col("id").alias("a"), F.col("toks").alias("ta"))
     right = sets.select(F.col("id").alias("b"), F.col("toks").alias("tb"))
     both = pairs.join(left, "a").join(right, "b").select("a", "b", "ta", "tb")
-    return s.save(both.mapInArrow(_similar(num, den), "a long, b long"), rows=500)
+    return s.save(both.mapInArrow(_similar(num, den), "a long, b long"), rows=200)
 
 
 def jaccard_components(spark: SparkSession, docs: DataFrame, num: int = 80, den: int = 100, k: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -306,7 +306,7 @@ def jaccard_components(spark: SparkSession, docs: DataFrame, num: int = 80, den:
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     known = docs.where("doc_id is not null")
     with Scratch(spark) as s:
-        seen = s.save(docs.mapInArrow(_describe(num, den, k), "doc_id long, n long, f1 long, f2 long, keys array<long>"), rows=4000)
+        seen = s.save(docs.mapInArrow(_describe(num, den, k), "doc_id long, n long, f1 long, f2 long, keys array<long>"), rows=1000)
         if seen.select("doc_id").distinct().count() < seen.count():  # repeated rows: one of each for the links
             known = known.dropDuplicates(["doc_id"])
         real = seen.where("n > 0 and doc_id is not null")
@@ -331,10 +331,10 @@ def jaccard_components(spark: SparkSession, docs: DataFrame, num: int = 80, den:
 
         # Full pass: entries shared by different components.
         size = label.agg(F.sum("n")).first()[0] or 0
-        buckets = max(partitions(spark), math.ceil(size * 7 / (48 << 20)))
+        buckets = max(partitions(spark), math.ceil(size * 7 / (16 << 20)))
         text = known.join(label.select(F.col("id").alias("doc_id"), "comp").hint("shuffle_hash"), "doc_id").select("comp", "text")
         bundle = text.mapInArrow(_bundles(num, den, k, buckets), "bucket int, keys binary, comps binary, refs binary")
-        shared = s.save(bundle.repartition(buckets, "bucket").groupBy("bucket").applyInArrow(_shared, "key long, comp long"), rows=4000)
+        shared = s.save(bundle.repartition(buckets, "bucket").groupBy("bucket").applyInArrow(_shared, "key long, comp long"), rows=1000)
         s.sweep()
         if not shared.isEmpty():
             keys = s.save(shared.select("key").distinct())
