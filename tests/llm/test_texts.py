@@ -300,7 +300,7 @@ def test_pipeline_stage_by_stage(spark, tmp_path):
 
     from .test_jaccard import brute
 
-    sf = "/root/testdata/sf0.001"
+    sf = "/root/testdata/sf0.01"  # the smallest table's 80 labels are too few to learn from
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     for k, (name, stage) in enumerate(p.STAGES):
         out = stage(spark, docs, sf)
