@@ -295,8 +295,8 @@ def verified(s: Scratch, pairs: DataFrame, sets: DataFrame, num: int, den: int)
     left = sets.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("bits").alias("xa"))
     right = sets.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("bits").alias("xb"))
     pairs = s.save(pairs.join(left, "a").join(right, "b").select("a", "b", "na", "nb", "xa", "xb").mapInArrow(_plausible(num, den), "a long, b long"))
-    left = sets.select(F.col("id").alias("a"), F.col("toks").alias("ta"))
-    right = sets.select(F.col("id").alias("b"), F.col("toks").alias("tb"))
+    left = likely_in(sets.select(F.col("id").alias("a"), F.col("toks").alias("ta")), "a", pairs.select("a").distinct())
+    right = likely_in(sets.select(F.col("id").alias("b"), F.col("toks").alias("tb")), "b", pairs.select("b").distinct())
     both = pairs.join(left, "a").join(right, "b").select("a", "b", "ta", "tb")
     return s.save(both.mapInArrow(_similar(num, den), "a long, b long"), rows=200)
 
