@@ -85,7 +85,7 @@ SHARED = {
     "op_regr_slope": "select round(regr_slope(l_extendedprice, l_quantity), 3) as slope from lineitem",
     "op_window_rank": "select c_custkey, cast(rank() over (partition by c_nationkey order by c_mktsegment) as bigint) as r from customer",
     "op_window_lag": "select event_id, lag(event_id) over (partition by user_id order by ts, event_id) as before from events",
-    "op_window_running_sum": "select event_id, sum(1) over (partition by user_id order by ts, event_id rows between unbounded preceding and current row) as k from events",
+    "op_window_running_sum": "select event_id, cast(sum(1) over (partition by user_id order by ts, event_id rows between unbounded preceding and current row) as bigint) as k from events",
     "op_window_ntile": "select s_suppkey, cast(ntile(4) over (partition by s_nationkey order by s_suppkey) as bigint) as q from supplier",
     "op_sort_limit": "select s_suppkey, s_nationkey from supplier order by s_nationkey desc, s_suppkey limit 10",
     "op_union": "select l_partkey as k from lineitem where l_quantity = 1 union select l_partkey from lineitem where l_quantity = 2",
