@@ -40,12 +40,16 @@ def main() -> None:
     times: dict[str, float] = {}
     rates: dict[str, float] = {}
     began = time.time()
+    limit = float(os.environ.get("BENCH_SECONDS", "420"))
     for name, g in graphs.items():
+        if time.time() - began > limit:
+            print(f"no time left for {name}", file=sys.stderr)
+            continue
         g = g.cached()
         start = g.hub()
         edges = cost.edges_traversed(g, traverse.bfs(g, start)).first()[0]
         for k, run in kernels.items():
-            if time.time() - began > float(os.environ.get("BENCH_SECONDS", "600")):
+            if time.time() - began > limit:
                 print(f"no time left for {name} {k}", file=sys.stderr)
                 continue
             ms = cost.timed(lambda run=run, g=g, start=start: sink_noop(run(g, start)), 0, REPEAT)["min"]
