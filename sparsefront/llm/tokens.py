@@ -17,7 +17,7 @@ from array import array
 import numpy as np
 import regex
 
-MOST = 1_000_000  # remembered parts; beyond it the memory starts anew
+MOST = 500_000  # remembered parts; beyond it the memory starts anew (some 100 MB)
 _CUT = re.compile(r"(?<=\S)(?= (?=\S))")
 _NEAR = re.compile(r" \s|\s ")
 #: How the byte-level vocabulary splits a text, and the bytes that stand for themselves in both vocabularies; the others are letters from 256 on.
