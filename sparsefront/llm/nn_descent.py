@@ -6,8 +6,9 @@
 2. Neighbour graph of the nodes. Random-hyperplane blocks give every node its first k neighbours; then neighbours of neighbours are compared, in
    rounds, until the number of edges within reach of the threshold settles. A node whose whole list is within reach is saturated: its list doubles.
    Vectors travel as 8-bit integers here, with the slack that needs.
-3. Audit. A bounded sample of nodes is compared with all nodes. While the share of their edges that the graph holds is under ``target``,
-   more hyperplane blocks are added.
+3. Audit. Nodes drawn by a hash are compared with all nodes, in blocks, until ``seen`` edges were met or no node is left. While the share of these edges
+   that the graph holds is under ``target``, more hyperplane blocks are added; where 64 of them don't do, all other nodes are compared too. An audit of
+   all nodes is an exact answer: tables of few links, or of links that hide from hyperplanes, cost the square of a label's nodes in arithmetic, block by block.
 4. Edges are verified in double precision. Between balls, a row is within the angle of a whole ball, or of none of it, by the ball's pivot and radius; only rows
    that this leaves open are compared one by one.
 
@@ -31,6 +32,8 @@ from .vectors import bounds, matrix, runs, valid_rows
 BLOCK = 512  # rows of a hyperplane block, about
 TREES = 8
 SLACK = 0.02  # of a cosine of 8-bit vectors
+WIDE = 8_000  # audited nodes of a block, at most about; a task holds them
+CELLS = 2_000_000  # cosines at a time in an audit
 ITEM = "item long, label int, v binary, r double"
 LIST = "item long, other long, near double"
 
@@ -183,8 +186,8 @@ def _lists(s: Scratch, parts: DataFrame, first: int, reach: float) -> DataFrame:
     return s.save(best.withColumn("rank", rank).where((F.col("rank") <= first) | (F.col("near") <= reach)).drop("rank"))
 
 
-def near_vectors(spark: SparkSession, rows: DataFrame, threshold: float = 0.93, k: int = 10, rounds: int = 3, target: float = 0.98, audit: int = 400) -> DataFrame:
-    """vec_id, n_links, component_id, kept for every row."""
+def near_vectors(spark: SparkSession, rows: DataFrame, threshold: float = 0.93, k: int = 10, rounds: int = 3, target: float = 0.98, audit: int = 400, seen: int = 1_000, report: list[dict] | None = None) -> DataFrame:
+    """vec_id, n_links, component_id, kept for every row. ``report`` is given a row for each audit: hyperplane trees, share of nodes audited, their edges, those the lists hold."""
     theta = math.acos(threshold)
     half = math.cos(theta / 2) + 1e-9
     reach = theta + 3 * SLACK  # slack of an 8-bit cosine near the threshold, as an angle
@@ -219,7 +222,7 @@ def near_vectors(spark: SparkSession, rows: DataFrame, threshold: float = 0.93,
         # 2. neighbour lists
         lists = _lists(s, _blocks(spark, flat, range(TREES), True, _list_work(reach, k)), k, reach)
         trees, width, before = TREES, k, -1
-        probe = None
+        probe = _Audit(s, flat, audit, reach)
         while True:
             for _ in range(rounds):
                 lists = _descend(s, flat, lists, width, reach)
@@ -232,18 +235,25 @@ def near_vectors(spark: SparkSession, rows: DataFrame, threshold: float = 0.93,
                 elif settled:
                     break
             # 3. audit
-            if probe is None:
-                probe = _audit(s, flat, audit, reach)
-                true = probe.count()
-            found = probe.join(lists, ["item", "other"], "left_semi").count()
-            if found >= target * true or trees >= 8 * TREES:
+            while not probe.whole and probe.true < seen:
+                probe.draw()
+            found = probe.edges.join(lists, ["item", "other"], "left_semi").count()
+            if report is not None:
+                report.append({"trees": trees, "audited": probe.at / probe.of, "true": probe.true, "found": found})
+            if probe.whole or found >= target * probe.true:
+                break
+            if trees >= 8 * TREES:
+                while not probe.whole:
+                    probe.draw()
+                if report is not None:
+                    report.append({"trees": trees, "audited": 1.0, "true": probe.true, "found": probe.true})
                 break
             more = _blocks(spark, flat, range(trees, trees + TREES), True, _list_work(reach, width))
             trees += TREES
             lists = _lists(s, lists.unionByName(more), width, reach)
 
         # 4. verification
-        close = lists.where(F.col("near") <= reach).unionByName(probe).select(F.least("item", "other").alias("a"), F.greatest("item", "other").alias("b")).distinct()
+        close = lists.where(F.col("near") <= reach).unionByName(probe.edges).select(F.least("item", "other").alias("a"), F.greatest("item", "other").alias("b")).distinct()
         end = node.select("item", "v", "r", "n")
         close = close.join(end.select(F.col("item").alias("a"), F.col("v").alias("va"), F.col("r").alias("ra"), F.col("n").alias("na")), "a")
         close = close.join(end.select(F.col("item").alias("b"), F.col("v").alias("vb"), F.col("r").alias("rb"), F.col("n").alias("nb")), "b")
@@ -293,11 +303,33 @@ def _shorten(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.record_batch([b.column("item"), pa.array(v, pa.binary()), b.column("r")], ["item", "v", "r"])
 
 
-def _audit(s: Scratch, nodes: DataFrame, most: int, reach: float) -> DataFrame:
-    """Every edge within reach of a bounded sample of nodes, by comparison with all nodes."""
-    few = nodes.orderBy(F.xxhash64("item"), "item").limit(most).collect()
+class _Audit:
+    """Every edge of nodes drawn by a hash, block after block, by comparison with all nodes; ``whole`` once all are drawn."""
+
+    def __init__(self, s: Scratch, nodes: DataFrame, size: int, reach: float):
+        self.s, self.nodes, self.reach = s, nodes, reach
+        self.of = max(1, math.ceil(nodes.count() / size))
+        self.at, self.step, self.most, self.true = 0, 1, max(1, WIDE // size), 0
+        self.edges = None
+
+    @property
+    def whole(self) -> bool:
+        return self.at >= self.of
+
+    def draw(self) -> None:
+        to = min(self.of, self.at + self.step)
+        bucket = F.pmod(F.xxhash64("item"), F.lit(self.of))
+        got = _against_all(self.s, self.nodes, self.nodes.where((bucket >= self.at) & (bucket < to)), self.reach)
+        self.edges = got if self.edges is None else self.edges.unionByName(got)
+        self.true += got.count()
+        self.at, self.step = to, min(2 * self.step, self.most)
+
+
+def _against_all(s: Scratch, nodes: DataFrame, drawn: DataFrame, reach: float) -> DataFrame:
+    """Every edge of the drawn nodes, by comparison with all nodes in double precision."""
+    theta = reach - 3 * SLACK + 1e-9
     asked: dict[tuple[int, int], tuple] = {}
-    for r in few:
+    for r in drawn.collect():
         asked.setdefault((r.label, len(r.v)), []).append((r.item, np.frombuffer(bytes(r.v), "<f8"), r.r))
     asked = {k: (np.array([i for i, _, _ in v]), np.array([x for _, x, _ in v]), np.array([x for _, _, x in v])) for k, v in asked.items()}
 
@@ -306,13 +338,15 @@ def _audit(s: Scratch, nodes: DataFrame, most: int, reach: float) -> DataFrame:
             item, label, v, r = b.column("item").to_numpy(), b.column("label").to_numpy(), b.column("v").to_pylist(), b.column("r").to_numpy()
             size = np.array([len(x) for x in v])
             for (lab, dim), (ids, x, rad) in asked.items():
-                at = np.flatnonzero((label == lab) & (size == dim))
-                if not len(at):
-                    continue
-                y = np.frombuffer(b"".join(v[i] for i in at.tolist()), "<f8").reshape(len(at), -1)
-                gap = np.arccos(np.clip(x @ y.T, -1, 1)) - rad[:, None] - r[at][None, :]
-                p, q = np.nonzero((gap <= reach - 3 * SLACK) & (ids[:, None] != item[at][None, :]))
-                yield pa.record_batch([pa.array(ids[p]), pa.array(item[at][q]), pa.array(gap[p, q])], ["item", "other", "near"])
+                mine = np.flatnonzero((label == lab) & (size == dim))
+                many = max(1, CELLS // len(ids))
+                for at in (mine[k : k + many] for k in range(0, len(mine), many)):
+                    y = np.frombuffer(b"".join(v[i] for i in at.tolist()), "<f8").reshape(len(at), -1)
+                    c = x @ y.T
+                    p, q = np.nonzero(c >= math.cos(min(math.pi, theta + rad.max() + r[at].max())) - 1e-9)
+                    gap = np.arccos(np.clip(c[p, q], -1, 1)) - rad[p] - r[at][q]
+                    keep = (gap <= theta) & (ids[p] != item[at][q])
+                    yield pa.record_batch([pa.array(ids[p[keep]]), pa.array(item[at][q[keep]]), pa.array(gap[keep])], ["item", "other", "near"])
 
     return s.save(nodes.mapInArrow(run, LIST))
 

@@ -4,6 +4,7 @@ import random
 import numpy as np
 import pytest
 
+from sparsefront.llm import nn_descent
 from sparsefront.llm.cover_tree import Tree, dual_search, nearest_embeddings
 from sparsefront.llm.nn_descent import near_embeddings
 
@@ -118,3 +119,23 @@ def test_near_vectors(spark, which):
 
 def test_near_nothing(spark):
     assert near_embeddings(spark, spark.createDataFrame([], SCHEMA)).count() == 0
+
+
+def rare_pairs(n, pairs, dim=64):
+    """One label, hardly a link: every other vector is far from all but, for a few, its one near copy."""
+    r = np.random.default_rng(8)
+    x = r.standard_normal((n, dim))
+    x[:pairs] = x[n - pairs :] + 0.34 * r.standard_normal((pairs, dim))
+    return [(i, [float(c) for c in np.float32(v)], 1, "x") for i, v in enumerate(x)]
+
+
+@pytest.mark.parametrize("which", ["rare", "clusters"])
+def test_links_that_the_blocks_miss(spark, monkeypatch, which):
+    """With one coarse tree and hardly a round the lists miss most links; the audit has to see that and make up for it."""
+    monkeypatch.setattr(nn_descent, "BLOCK", 2)
+    monkeypatch.setattr(nn_descent, "TREES", 1)
+    rows = rare_pairs(1500, 12) if which == "rare" else clustered(4)
+    report = []
+    got = nn_descent.near_vectors(spark, spark.createDataFrame(rows, SCHEMA), k=1, rounds=1, audit=50, report=report)
+    assert {tuple(r) for r in got.collect()} == brute_near(rows)
+    assert report[-1]["audited"] == 1.0 or report[-1]["found"] >= 0.98 * report[-1]["true"]
