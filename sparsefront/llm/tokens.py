@@ -1,7 +1,7 @@
 """Token ids of whole texts, by the tokenizers library, with the ids of recurring words remembered.
 
 Both vocabularies split a text into words before any merge, and never merge across a space that stands between two
-characters that aren't white space. So a text may be cut before each such space, every distinct part encoded once, and the
+characters that aren't white space. The special tokens, which the library finds in a text before it splits it, hold no space. So a text may be cut before each such space, every distinct part encoded once, and the
 ids joined: the result equals that of the whole text (tests hold the two against each other).
 Ids are little-endian unsigned 16-bit integers while they travel; both vocabularies have fewer than 65,536.
 """
@@ -40,7 +40,6 @@ class Encoder:
 
             path = _tokenizer_assets.path(name)
         self.tok = Tokenizer.from_file(path)
-        self.tok.encode_special_tokens = True
         self.spaced = not name.startswith("word")
         steps = json.loads(self.tok.to_str())["pre_tokenizer"].get("pretokenizers", [])
         own = next((x["pattern"]["Regex"] for x in steps if "Regex" in x.get("pattern", {})), BYTE_LEVEL_SPLIT)

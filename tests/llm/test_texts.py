@@ -198,6 +198,22 @@ def test_ids_equal_those_of_whole_texts(spark, name):
         assert np.frombuffer(enc.ids(t), "<u2").tolist() == plain(name, t)
 
 
+MARKED = ["a <|endoftext|> b", "<|endoftext|>", "x<|endoftext|><|endoftext|> y", "a  <|endoftext|>\n\n<|endoftext|>\tb <|startoftext|>c", "<|EndOfText|> <|end of text|> <|"]
+
+
+@pytest.mark.parametrize("name", ["byte_bpe_50k.json", "word_bpe_49k.json"])
+def test_markers_get_the_ids_of_the_library(name):
+    from sparsefront import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    tok = Tokenizer.from_file(_tokenizer_assets.path(name))
+    r = random.Random(6)
+    texts = [*MARKED, *("".join(r.choice([" ", "\n", "a", "É", "<|endoftext|>", "<|startoftext|>", "<|", "|>"]) for _ in range(30)) for _ in range(300))]
+    for t in texts:
+        assert np.frombuffer(tokens.encoder(name).ids(t), "<u2").tolist() == tok.encode(t, add_special_tokens=False).ids
+    assert tok.token_to_id("<|endoftext|>") in np.frombuffer(tokens.encoder(name).ids(MARKED[0]), "<u2").tolist()
+
+
 def exhaustive(pos, cost, size, inside=16.0):
     best = {0: 0.0}
     at = [0, *pos]
