@@ -8,7 +8,7 @@ The tables hold no labelled pages, so the model is trained on ``labelled_pages``
 adverts, forms and reader comments around and inside an article, under varying tags and names. Training takes a few seconds, once for a session; pages are then handled one by one, without a
 shuffle.
 
-Text: scripts, styles, comments, templates and the head are no text. Character references are decoded, white space inside a block becomes one space, blocks are joined by an
+Text: scripts, styles, comments, templates, titles and the head are no text; what noscript, svg, math, iframe and object hold is judged like any other. Character references are decoded, white space inside a block becomes one space, blocks are joined by an
 empty line, in page order. Nothing else is dropped or cut.
 
 Odd input: null, empty and text-free pages give an empty string; unclosed and stray tags are closed or ignored as browsers do, near enough; a tag cut off by the end of the page is dropped; repeated rows are
@@ -30,7 +30,8 @@ from .common import ship
 
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*?)/?>|<[!?][^>]*>|<[/a-zA-Z!?][^<>]*\Z", re.S)
 NAMES = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))", re.I)
-RAW = {"script", "style", "template", "noscript", "svg", "math", "iframe", "object", "title", "head"}
+RAW = {"script", "style", "template", "title", "head"}
+NEVER_ENDS = {"script", "style", "title"}  # without a closing tag, they hold the rest of the page
 VOID = {"br", "hr", "img", "input", "meta", "link", "area", "base", "col", "embed", "source", "track", "wbr", "param"}
 # Elements that begin and end a block of text.
 BLOCK = set("address article aside blockquote body button caption center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol optgroup option p pre search section select summary table tbody td textarea tfoot th thead tr ul".split())
@@ -57,6 +58,20 @@ HINT = [re.compile(h, re.I) for h in HINTS]
 N_UNARY = (OTHER + 1) + 2 * len(HINTS) + 12
 
 
+def _raw_end(source: str, tag: str, at: int) -> int | None:
+    """Where the text after an opening tag at last ends, past its closing tag. Templates may hold templates."""
+    if tag == "head":
+        stop = re.compile(r"</head\s*>|(?=<body)", re.I).search(source, at)
+        return stop.end() if stop else None
+    open_ = 1
+    for stop in re.compile(rf"<(/?){tag}(?:\s[^>]*)?>", re.I).finditer(source, at):
+        if tag == "template" or stop[1]:
+            open_ += -1 if stop[1] else 1
+        if not open_:
+            return stop.end()
+    return None
+
+
 class Page:
     """Nodes in page order (parents first), their features, and the text of the leaves."""
 
@@ -127,8 +142,8 @@ class Page:
                         flush()
                 continue
             if tag in RAW and not m[0].endswith("/>"):
-                stop = re.compile(rf"</{tag}\s*>" if tag != "head" else r"</head\s*>|(?=<body)", re.I).search(source, at)
-                at = stop.end() if stop else (at if tag == "head" else end)
+                stop = _raw_end(source, tag, at)
+                at = stop if stop is not None else (end if tag in NEVER_ENDS else at)
                 held.append(" ")
                 continue
             if tag in VOID:
@@ -141,6 +156,8 @@ class Page:
                 flush()
                 continue
             if tag not in BLOCK:
+                if m[0].endswith("/>") and any(t in ("svg", "math") for t, _ in stack):
+                    continue
                 if tag == "a":
                     in_link += 1
                 stack.append((tag, stack[-1][1]))

@@ -34,6 +34,26 @@ def test_pages_written_by_rule():
     assert bad <= 2
 
 
+def test_pages_lose_no_element_but_raw_ones():
+    long = "This is a sentence of the article, long enough, with commas, to be taken for text by the model. " * 4
+
+    def text(source):
+        return "\n".join(html_text.Page(source).text)
+
+    for tag in ("noscript", "svg", "math", "iframe", "object"):
+        assert "inner words" in text(f"<body><p>{long}<{tag}>inner words</{tag}></p><p>{long} the end</p></body>")
+        assert "the end" in text(f"<body><p>{long}</p><{tag}><p>{long} the end</p></body>")
+        nested = text(f"<body><{tag}>one<{tag}>two</{tag}>three</{tag}><p>the end</p></body>")
+        assert all(w in nested for w in ("one", "two", "three", "the end"))
+    kept = html_text.extract([f"<article><p>{long}</p><noscript><p>{long} hidden words</p></noscript><p>{long}</p></article>"], html_text.model())[0]
+    assert "hidden words" in kept
+    assert text("<body><template>in<template>ner</template>most</template><p>rest</p>").split() == ["rest"]
+    assert text("<body><template><p>rest</p>").split() == ["rest"]
+    assert text("<body><svg><path d='1'/><a/><text>label</text></svg><p>rest</p>").split() == ["label", "rest"]
+    for tag in ("script", "style", "title"):
+        assert text(f"<p>kept</p><{tag}>gone</{tag}><p>rest</p><{tag}>gone <p>gone</p>").split() == ["kept", "rest"]
+
+
 def test_messages_against_enumeration():
     r = np.random.default_rng(0)
     parent, depth = np.array([-1, 0, 0, 1, 1, 2]), np.array([0, 1, 1, 2, 2, 2])
