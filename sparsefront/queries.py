@@ -302,14 +302,34 @@ def _(g):
     return multiply.spgemm_by_row(g.edges, g, MIN_PLUS, [4, 12, 20])
 
 
+@query("spgemm_part_part_all")
+def spgemm_part_part_all(spark, sf_dir):
+    """The number of suppliers that any two parts share; no part is left out."""
+    g = ready("catalog", spark, sf_dir)
+    return multiply.spgemm(g.edges.where("src % 8 = 4"), g.edges, PLUS_PAIR)
+
+
 @query("spgemm_nation_segment", "select c_nationkey::bigint * 8 + 1 as src, s.id as dst, count(*) as w from customer join (select n, row_number() over (order by n) - 1 as id from (select distinct c_mktsegment as n from customer)) s on s.n = c_mktsegment group by 1, 2")
 def spgemm_nation_segment(spark, sf_dir):
+    return multiply.spgemm(*_nation_segment(spark, sf_dir), PLUS_TIMES)
+
+
+def spgemm_by_row_nation_segment(spark, sf_dir):
+    """The same product by a sparse product for every one of its rows."""
+    a, b = (cut(x)[0] for x in _nation_segment(spark, sf_dir))
+    return multiply.spgemm_by_row(a, graph.Graph(b, graph.ends(b), True), PLUS_TIMES, [r.src for r in a.select("src").distinct().collect()])
+
+
+query("spgemm_by_row_nation_segment", ORACLES["spgemm_nation_segment"])(spgemm_by_row_nation_segment)
+
+
+def _nation_segment(spark, sf_dir):
     c = views.table(spark, sf_dir, "customer").select("c_custkey", "c_nationkey", "c_mktsegment")
     ids = vector.running_index(c.select("c_mktsegment").distinct(), ["c_mktsegment"], "id")
     one = F.lit(1).cast("long").alias("w")
     a = c.select(views.entity("c_nationkey", "nation").alias("src"), views.entity("c_custkey", "customer").alias("dst"), one)
     b = c.join(F.broadcast(ids), "c_mktsegment").select(views.entity("c_custkey", "customer").alias("src"), F.col("id").alias("dst"), one)
-    return multiply.spgemm(a, b, PLUS_TIMES)
+    return a, b
 
 
 @query("mis_weblink", "select 0::bigint as edges_inside, 0::bigint as uncovered")
@@ -517,6 +537,13 @@ def _(g):
     return gather.gather_rows(files.read_banded(g.spark, path), x, bands=[0])
 
 
+@step("op_banded_gather_all", "select dst, src from e")
+def _(g):
+    path = _scratch(g.spark)
+    files.write_banded(g.edges, path, 4096)
+    return gather.gather_rows(files.read_banded(g.spark, path), g.vertices.select(F.col("id").alias("i"), F.lit(True).alias("val")))
+
+
 def _events(spark, sf_dir):
     """The events as a stream of one file (or folder) of the given table."""
     path = f"{sf_dir}/events.parquet"

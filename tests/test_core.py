@@ -201,3 +201,25 @@ def test_printed_figures():
     assert round(cost.scaling_exponent(zip(edges, [2.21, 4.02, 7.70, 19.94, 75.97, 259.86], strict=True)), 2) == 1.33
     assert cost.choose_kernel(10, 50, 10**4, 10**6) == "sfm" and cost.choose_kernel(10**4, 10**6, 10**4, 10**5) == "spmv"
     assert cost.crossing_point([(0.1, 1.0), (0.5, 3.0)], [(0.1, 2.0), (0.5, 2.0)]) == 0.5
+
+
+SF = "/root/testdata/sf0.001"
+
+
+def test_whole_products(spark):
+    from sparsefront import queries
+
+    e = {(r.src, r.dst) for r in queries.view("catalog", spark, SF).edges.collect()}
+    of = {}
+    for a, b in e:
+        of.setdefault(a, set()).add(b)
+    want = {}
+    for a in of:
+        if a % 8 == 4:
+            for k in of[a]:
+                for b in of[k]:
+                    want[a, b] = want.get((a, b), 0) + 1
+    assert {(r.src, r.dst): r.w for r in queries.QUERIES["spgemm_part_part_all"](spark, SF).collect()} == want
+    assert {tuple(r) for r in queries.QUERIES["op_banded_gather_all"](spark, SF).collect()} == {(b, a) for a, b in e}
+    rows, joined = ({tuple(r) for r in queries.QUERIES[q](spark, SF).collect()} for q in ("spgemm_by_row_nation_segment", "spgemm_nation_segment"))
+    assert rows == joined
