@@ -86,6 +86,11 @@ _bfs("bfs_mesh", "mesh", lambda g, s, d: traverse.bfs(g, s, d), "least", 10)
 _bfs("bfs_coactive", "coactive", lambda g, s, d: traverse.bfs(g, s, d), "least", 4)
 _bfs("bfs_lattice", "lattice", lambda g, s, d: traverse.bfs(g, s, d), "least", 14)
 
+# Full depth, whatever the view's diameter; without SQL where a bound alone would end the recursion
+query("bfs_timeline_full")(lambda spark, sf_dir: (lambda g: traverse.bfs(g, least(g)))(ready("timeline", spark, sf_dir)))
+query("bfs_lattice_full", "select i as v, (i % 30 + i // 30)::integer as dist from range(600) r(i)")(lambda spark, sf_dir: (lambda g: traverse.bfs(g, least(g)))(ready("lattice", spark, sf_dir)))
+_bfs("bfs_hierarchy_sql_full", "hierarchy", lambda g, s, d: traverse.bfs_sql(g, s, d), "least", 5)  # of 4 levels
+
 
 @query("bfs_set_source", f"with recursive {sql.VIEWS['catalog']}, {sql.VERTICES}, b(x, d) as (select id, 0 from v where id % 97 = 0 union select e.dst, d + 1 from b join e on e.src = b.x where d < 6), r as (select x, min(d) as d from b group by x) select v.id as v, cast(coalesce(r.d, -1) as integer) as dist from v left join r on v.id = r.x")
 def bfs_set_source(spark, sf_dir):
@@ -288,6 +293,7 @@ def _sssp(name: str, v: str, start: str, rounds: int, mode: str = "frontier"):
 _sssp("sssp_catalog", "catalog", "hub", 8)
 _sssp("sssp_catalog_dense", "catalog", "hub", 6, "dense")
 _sssp("sssp_timeline", "timeline", "least", 12)
+query("sssp_timeline_full")(lambda spark, sf_dir: (lambda g: paths.sssp(g, least(g)))(ready("timeline", spark, sf_dir)))
 _sssp("sssp_hierarchy", "hierarchy", "least", 5)
 _sssp("sssp_kron10", "kron10", "hub", 6)
 

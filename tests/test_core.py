@@ -223,3 +223,28 @@ def test_whole_products(spark):
     assert {tuple(r) for r in queries.QUERIES["op_banded_gather_all"](spark, SF).collect()} == {(b, a) for a, b in e}
     rows, joined = ({tuple(r) for r in queries.QUERIES[q](spark, SF).collect()} for q in ("spgemm_by_row_nation_segment", "spgemm_nation_segment"))
     assert rows == joined
+
+
+def test_full_depth(spark):
+    from sparsefront import queries
+
+    for v in ("timeline", "lattice", "hierarchy"):
+        g = queries.view(v, spark, SF)
+        out = {}
+        for r in g.edges.collect():
+            out.setdefault(r.src, []).append((r.dst, r.w))
+        ids = {r.id for r in g.vertices.collect()}
+        dist, cost_, front = {min(ids): 0}, {min(ids): 0}, [min(ids)]
+        while front:
+            new = []
+            for a in front:
+                for b, w in out.get(a, []):
+                    if b not in dist:
+                        dist[b], cost_[b] = dist[a] + 1, cost_[a] + w  # one path only in the timeline
+                        new.append(b)
+            front = new
+        name = {"timeline": "bfs_timeline_full", "lattice": "bfs_lattice_full", "hierarchy": "bfs_hierarchy_sql_full"}[v]
+        assert dist_of(queries.QUERIES[name](spark, SF)) == {i: dist.get(i, -1) for i in ids}
+        assert v == "hierarchy" or max(dist.values()) > 14
+        if v == "timeline":
+            assert {r.v: r.cost for r in queries.QUERIES["sssp_timeline_full"](spark, SF).collect()} == {i: cost_.get(i) for i in ids}
