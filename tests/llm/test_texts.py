@@ -234,6 +234,15 @@ def test_markers_get_the_ids_of_the_library(name):
     assert tok.token_to_id("<|endoftext|>") in np.frombuffer(tokens.encoder(name).ids(MARKED[0]), "<u2").tolist()
 
 
+def test_cuts_inside_sentences_every_32_ids():
+    r = np.random.default_rng(2)
+    docs = [(i, r.integers(0, 500, n).astype("<u2")) for i, n in enumerate((96, 41, 96, 3000, 77))]
+    none = np.zeros(1 << 16, bool)
+    for size in (64, 96, 160):
+        got, fine = (list(packing.pack_run(docs, none, size, **k)) for k in ({}, {"grid": 32}))
+        assert got == fine
+
+
 def exhaustive(pos, cost, size, inside=16.0):
     best = {0: 0.0}
     at = [0, *pos]
