@@ -593,9 +593,18 @@ def _(e):
     return stream.last_seen(e)
 
 
-@streamed("op_stream_static_join", "select event_id, user_id from events where user_id % 3 = 0", "append")
-def _(e):
-    return stream.with_vertices(e, e.sparkSession.range(0, 10_000_000, 3)).select("event_id", "user_id")
+def _static_join(spark, sf_dir, ids):
+    return stream.run_once(stream.with_vertices(_events(spark, sf_dir), ids).select("event_id", "user_id"), f"s{uuid.uuid4().hex}", "append")
+
+
+@query("op_stream_static_join", "select event_id, user_id from events where user_id % 3 = 0")
+def op_stream_static_join(spark, sf_dir):
+    return _static_join(spark, sf_dir, views.table(spark, sf_dir, "events").select(F.col("user_id").alias("id")).where("id % 3 = 0").distinct())
+
+
+@query("op_stream_static_join_customer", "select event_id, user_id from events where user_id in (select c_custkey from customer)")
+def op_stream_static_join_customer(spark, sf_dir):
+    return _static_join(spark, sf_dir, views.table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("id")).distinct())
 
 
 @query("op_udf_cosine", "select a.vec_id as x, b.vec_id as y, round(list_cosine_similarity(a.embedding::double[], b.embedding::double[]), 6) as c from embeddings a join embeddings b on b.vec_id = a.vec_id + 1")

@@ -86,8 +86,10 @@ def hubs(spark, sf_dir) -> tuple[Graph, DataFrame]:
 
 
 def dialog(spark, sf_dir) -> Graph:
-    """Each turn and the next of its conversation, directed; ids are conv_id * 1024 + turn."""
-    t = table(spark, sf_dir, "conversations").select((F.col("conv_id") * 1024 + F.col("turn")).alias("src"), "conv_id", "turn")
+    """Each turn and the next of its conversation, directed; ids are conv_id * 1024 + turn, or with a greater factor where a conversation has more turns."""
+    t = table(spark, sf_dir, "conversations")
+    factor = max(1024, (t.agg(F.max("turn")).first()[0] or 0) + 1)
+    t = t.select((F.col("conv_id") * factor + F.col("turn")).alias("src"), "conv_id", "turn")
     nxt = t.select(F.col("src").alias("dst"), "conv_id", (F.col("turn") - 1).alias("turn"))
     return make(t.join(nxt, ["conv_id", "turn"]).select("src", "dst"), t.select("src"), directed=True)
 

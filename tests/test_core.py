@@ -248,3 +248,18 @@ def test_full_depth(spark):
         assert v == "hierarchy" or max(dist.values()) > 14
         if v == "timeline":
             assert {r.v: r.cost for r in queries.QUERIES["sssp_timeline_full"](spark, SF).collect()} == {i: cost_.get(i) for i in ids}
+
+
+def test_views_have_no_size_bound(spark, tmp_path):
+    from sparsefront import queries
+    from sparsefront.sources import views
+
+    turns = [(1, t) for t in range(1030)] + [(2, 0), (2, 1)]
+    spark.createDataFrame([(c, t, "user", "x") for c, t in turns], "conv_id long, turn int, role string, text string").write.parquet(str(tmp_path / "conversations.parquet"))
+    g = views.dialog(spark, str(tmp_path))
+    e = [(r.src, r.dst) for r in g.edges.collect()]
+    assert len(e) == 1030 and len({a for a, _ in e}) == len({b for _, b in e}) == 1030 and g.n() == len(turns)
+    spark.sql("select explode(array(3L, 4L, 12000000L)) as user_id, 1L as event_id, 'x' as event_type, timestamp'2024-01-01' as ts").write.parquet(str(tmp_path / "events.parquet"))
+    spark.sql("select explode(array(4L, 12000000L)) as c_custkey").write.parquet(str(tmp_path / "customer.parquet"))
+    assert {r.user_id for r in queries.QUERIES["op_stream_static_join"](spark, str(tmp_path)).collect()} == {3, 12000000}
+    assert {r.user_id for r in queries.QUERIES["op_stream_static_join_customer"](spark, str(tmp_path)).collect()} == {4, 12000000}
