@@ -21,6 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _SHIPPED: set[str] = set()
+BATCH = 16 << 20
 
 
 def ship(spark: SparkSession) -> None:
@@ -74,10 +75,10 @@ class Scratch:
         return self
 
     def save(self, df: DataFrame, keep: bool = False, rows: int = 2000) -> DataFrame:
-        """Write and read back; ``rows`` is the Arrow batch length while Python runs."""
+        """Write and read back; ``rows`` is the most rows of an Arrow batch while Python runs, and ``BATCH`` the most bytes of more than one row."""
         path = f"{self.root}/{len(self.made):03d}" + "k" * keep
         self.made.append(path)
-        with settings(self.spark, spark__sql__execution__arrow__maxRecordsPerBatch=rows):
+        with settings(self.spark, spark__sql__execution__arrow__maxRecordsPerBatch=rows, spark__sql__execution__arrow__maxBytesPerBatch=BATCH):
             df.write.parquet(path)
         return self.spark.read.schema(df.schema).parquet(path)
 

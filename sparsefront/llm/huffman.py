@@ -1,9 +1,11 @@
 """Operator 8: token ids in a binary format, by canonical Huffman codes of limited length.
 
-Ids of whole texts are dealt into ranges of doc_id and sorted; their counts over the whole corpus give code lengths of at most ``LIMIT`` bits
-(package-merge), and the lengths alone give the canonical codes. The file format is a Parquet data set of independent blocks:
+Ids of whole texts are counted over the whole corpus; the counts give code lengths of at most ``LIMIT`` bits
+(package-merge), and the lengths alone give the canonical codes. The documents are dealt by ranges of doc_id, one file for a range in ascending order, and sorted. The file format is
+a Parquet data set of independent blocks:
 
-    range, first_doc   place of the block in ascending doc_id order
+    part, seq          ordinals: of the file, and of the block in it
+    inside             ids in the earlier blocks of the file
     doc_ids, lengths   the block's documents and their numbers of ids (little-endian int64)
     checkpoints        bit offset of every ``EVERY``-th id (little-endian uint64)
     payload            the codes, most significant bit first
@@ -12,27 +14,31 @@ Ids of whole texts are dealt into ranges of doc_id and sorted; their counts over
 beside a codebook (id, bits). A reader needs one block and the codebook: it walks all stretches between checkpoints of a block in step, one table look-up
 for each id and stretch.
 
-Odd input: null and empty texts have the end id alone; null doc_id comes first in the order; rows of equal doc_id stand in the order of their ids' bytes, and each is returned; other
+Odd input: null and empty texts have the end id alone; null doc_id comes first in the order; rows of equal doc_id stand in the order of a hash of their ids (so that they may be dealt to several files), and each is returned; other
 columns are ignored; an empty table gives empty files and an empty result.
 """
 
 from __future__ import annotations
 
+import math
 import zlib
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import Scratch, partitions, ship
+from .shingles import binary_column, raw
 from .tokens import encoder
 
 LIMIT = 18
 EVERY = 256
+FILE = 1 << 25  # ids of a file, about
 BLOCK = 1 << 19  # ids of a block, about; a longer document has a block of its own
-_BLOCKS = "range int, first_doc long, doc_ids binary, lengths binary, checkpoints binary, payload binary, n_tokens long"
+_BLOCKS = "part int, seq int, inside long, doc_ids binary, lengths binary, checkpoints binary, payload binary, n_tokens long"
 
 
 def code_lengths(counts: np.ndarray, limit: int = LIMIT) -> np.ndarray:
@@ -125,13 +131,15 @@ def decode(payload: bytes, checkpoints: bytes, count: int, table: tuple[np.ndarr
     return out.T.ravel()[:count]
 
 
-def _tokenized(name: str, path: str | None, end_id: int, bounds: np.ndarray):
+def _tokenized(name: str, path: str | None, end_id: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        enc, tail = encoder(name, path), np.array([end_id], "<u2").tobytes()
+        enc = encoder(name, path)
         for b in batches:
-            doc = b.column(0).fill_null(np.iinfo(np.int64).min).to_numpy(zero_copy_only=False)
-            ids = pa.array([enc.ids(t.as_py()) + tail for t in b.column(1)], pa.binary())
-            yield pa.record_batch([pa.array(np.searchsorted(bounds, doc, "right").astype(np.int32)), b.column(0), ids], ["range", "doc_id", "ids"])
+            ids = enc.batch(b.column(1), end_id)
+            off = np.zeros(len(ids) + 1, np.int64)
+            np.cumsum([len(x) for x in ids], out=off[1:])
+            flat = np.concatenate(ids) if ids else np.zeros(0, "<u2")
+            yield pa.record_batch([b.column(0), binary_column(flat, off)], ["doc_id", "ids"])
 
     return run
 
@@ -139,10 +147,10 @@ def _tokenized(name: str, path: str | None, end_id: int, bounds: np.ndarray):
 def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     total = np.zeros(1 << 16, np.int64)
     for b in batches:
-        for x in b.column(0):
-            total += np.bincount(np.frombuffer(x.as_buffer(), "<u2"), minlength=1 << 16) if len(x.as_buffer()) > 20_000 else 0
-        small = b"".join(x.as_buffer().to_pybytes() for x in b.column(0) if len(x.as_buffer()) <= 20_000)
-        total += np.bincount(np.frombuffer(small, "<u2"), minlength=1 << 16)
+        data, _ = raw(b.column(0))
+        ids = data.view("<u2")
+        for lo in range(0, len(ids), 1 << 20):
+            total += np.bincount(ids[lo : lo + (1 << 20)], minlength=1 << 16)
     used = np.flatnonzero(total)
     yield pa.record_batch([pa.array(used.astype(np.int32)), pa.array(total[used])], ["id", "n"])
 
@@ -151,12 +159,7 @@ def write_ids(spark: SparkSession, docs: DataFrame, s: Scratch, name: str = "wor
     """The blocks and the codebook, as written to the shared folder and read back."""
     ship(spark)
     docs = docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text_col}` as text")
-    n = max(1, min(20_000, 4 * partitions(spark)))
-    bounds = np.array(docs.approxQuantile("doc_id", [k / n for k in range(1, n)], 0.25 / n) if n > 1 else [], np.float64)
-    bounds = np.unique(bounds.astype(np.int64))
-    ids = docs.mapInArrow(_tokenized(name, path, end_id, bounds), "range int, doc_id long, ids binary")
-    ids = s.save(ids.repartition("range").sortWithinPartitions("range", "doc_id", "ids"))
-    s.sweep()
+    ids = s.save(docs.mapInArrow(_tokenized(name, path, end_id), "doc_id long, ids binary"), rows=5000)
     counts = ids.select("ids").mapInArrow(_counts, "id int, n long").groupBy("id").agg(F.sum("n").alias("n")).collect()  # at most 65,536 rows
     total = np.zeros(1 << 16, np.int64)
     for r in counts:
@@ -166,30 +169,40 @@ def write_ids(spark: SparkSession, docs: DataFrame, s: Scratch, name: str = "wor
     book = s.save(spark.createDataFrame([(int(i), int(bits[i])) for i in np.flatnonzero(bits)], "id int, bits int"), keep=True)
     held = spark.sparkContext.broadcast((bits, code))
 
+    names = [x.split()[0] for x in _BLOCKS.split(", ")]
+    kinds = (pa.int32(), pa.int32(), pa.int64(), *[pa.binary()] * 4, pa.int64())
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bits, code = held.value
-        names = [x.split()[0] for x in _BLOCKS.split(", ")]
+        part, seq, inside = TaskContext.get().partitionId(), 0, 0
 
-        def block(range_, rows):
+        def block(rows):
+            nonlocal seq, inside
             ids = np.concatenate([x for _, x in rows])
             payload, marks = encode(ids, bits, code)
             doc = np.array([np.iinfo(np.int64).min if d is None else d for d, _ in rows], "<i8")
             lengths = np.array([len(x) for _, x in rows], "<i8")
-            return pa.record_batch([pa.array([v], t) for v, t in zip((range_, int(doc[0]), doc.tobytes(), lengths.tobytes(), marks, payload, len(ids)), (pa.int32(), pa.int64(), *[pa.binary()] * 4, pa.int64()), strict=True)], names)
+            out = (part, seq, inside, doc.tobytes(), lengths.tobytes(), marks, payload, len(ids))
+            seq, inside = seq + 1, inside + len(ids)
+            return pa.record_batch([pa.array([v], t) for v, t in zip(out, kinds, strict=True)], names)
 
-        rows, size, now = [], 0, None
+        rows, size = [], 0
         for b in batches:
-            for range_, d, x in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2), strict=True):
+            for d, x in zip(b.column(0).to_pylist(), b.column(1), strict=True):
                 x = np.frombuffer(x.as_buffer(), "<u2")
-                if rows and (range_ != now or size + len(x) > BLOCK):
-                    yield block(now, rows)
+                if rows and size + len(x) > BLOCK:
+                    yield block(rows)
                     rows, size = [], 0
                 rows.append((d, x))
-                size, now = size + len(x), range_
+                size += len(x)
         if rows:
-            yield block(now, rows)
+            yield block(rows)
 
-    blocks = s.save(ids.mapInArrow(run, _BLOCKS), keep=True, rows=500)
+    # The file's ordinal is the partition's: ranges ascend with it, and a count that is given is not changed by adaptive execution.
+    files = max(partitions(spark), math.ceil(total.sum() / FILE))
+    order = ["doc_id", "_tie", "ids"]
+    dealt = ids.withColumn("_tie", F.xxhash64("ids")).repartitionByRange(files, "doc_id", "_tie").sortWithinPartitions(*order).select("doc_id", "ids")
+    blocks = s.save(dealt.mapInArrow(run, _BLOCKS), keep=True, rows=500)
     s.drop(ids)
     return blocks, book
 
@@ -200,17 +213,11 @@ def read_ids(spark: SparkSession, blocks: DataFrame, book: DataFrame, digest: bo
     bits = np.zeros(1 << 16, np.uint8)
     for r in book.collect():  # at most 65,536 rows
         bits[r.id] = r.bits
-    # Starts: running sums over ranges, then over the blocks of a range; neither gathers more than block heads.
-    head = blocks.select("range", "first_doc", "n_tokens", F.xxhash64("doc_ids", "lengths").alias("h"))
-    per = head.groupBy("range").agg(F.sum("n_tokens").alias("t"))
-    per = per.select("range", (F.sum("t").over(Window.orderBy("range")) - F.col("t")).alias("before"))
-    order = Window.partitionBy("range").orderBy("first_doc", "h")
-    head = head.withColumn("inside", F.sum("n_tokens").over(order.rowsBetween(Window.unboundedPreceding, 0)) - F.col("n_tokens"))
-    head = head.join(F.broadcast(per), "range").select("range", "first_doc", "h", (F.col("before") + F.col("inside")).alias("begin"))
-    if blocks.count() <= 200_000:  # else the blocks are shuffled once more
-        head = F.broadcast(head)
-    whole = blocks.withColumn("h", F.xxhash64("doc_ids", "lengths")).join(head, ["range", "first_doc", "h"])
-    value = ("ids_crc32 long" if digest else "ids binary")
+    # Starts: a running sum over files, of which there are as many as tasks; what stands before a block in its file is written with it.
+    per = blocks.groupBy("part").agg(F.sum("n_tokens").alias("t"))
+    per = per.select("part", (F.sum("t").over(Window.orderBy("part")) - F.col("t")).alias("before"))
+    whole = blocks.join(F.broadcast(per), "part").withColumn("begin", F.col("before") + F.col("inside"))
+    value = "ids_crc32 long" if digest else "ids binary"
     held = spark.sparkContext.broadcast(bits)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

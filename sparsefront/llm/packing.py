@@ -3,10 +3,12 @@
 The documents of a run, in stored order, form one stream of ids. It is cut into windows of at most ``size`` ids; cuts may stand at document
 and sentence ends and, every ``grid`` ids, inside a sentence. A cut costs nothing between documents, ``at_sentence`` ids' worth inside a document and
 ``inside`` ids' worth inside a sentence; a window costs the padding it needs, none where its length is a power of two. With f(j) the least cost of the stream
-up to cut j, f(j) = cost(j) + min over i of (f(i) + size - (pos(j) - pos(i))): the minimum of f(i) + pos(i) over a sliding window, which a monotone queue
-gives in constant time. The rest of a run is closed by windows of powers of two where that costs less than padding.
+up to cut j, f(j) = cost(j) + the lesser of min over i of (f(i) + size - (pos(j) - pos(i))), the minimum of f(i) + pos(i) over a sliding window, which a monotone queue
+gives in constant time, and min of f(i) over the cuts a power of two before j, which are looked up. So the choice is the cheapest there is. The rest of a run is closed by windows of
+powers of two where that costs less than padding.
 
-A run is a bounded piece of one input split, so the work is one pass without a shuffle, and a lost task is recomputed alike. Padding left at a run's
+A run is a bounded piece of one input split, so the work is one pass without a shuffle, and a lost task is recomputed alike. Which documents stand in a run
+follows from how the input is split, so other splits give other windows, as good ones. Padding left at a run's
 end is below 64 ids.
 
 Odd input: null and empty texts are documents of the end id alone; repeated rows are packed as often as they stand there; null doc_id is kept; other columns are
@@ -28,39 +30,51 @@ from .common import ship
 from .tokens import encoder, sentence_ends
 
 RUN = 1_000_000  # ids of a run, about
-_SCHEMA = "doc_id long, start long, length long, doc_tokens long, sequence_id long, offset long, ids binary"
+_SCHEMA = "doc_id long, start long, length long, doc_tokens long, sequence_id long, offset long"
 
 
 def choose_cuts(pos: np.ndarray, penalty: np.ndarray, size: int) -> list[int]:
     """Ends of the windows: of the candidate positions (ascending, the last is the stream's end, gaps at most size), the cheapest choice.
 
-    The last window's padding is left out: the caller closes the stream's end.
+    The last window is left for the caller to close, and counts what ``closing`` asks for it.
     """
-    p, cost = pos.tolist(), penalty.tolist()
-    n = len(p)
-    value, back = [0.0] * n, [-1] * n
-    queue: deque[tuple[float, int, int]] = deque([(0.0, 0, -1)])  # (f(i) + pos(i), pos(i), i)
-    for j in range(n - 1):
+    n = len(pos)
+    if n == 0:
+        return []
+    # Windows of powers of two need no padding: for each cut, the starts at those distances (0 is the stream's start, k + 1 is cut k).
+    whole = np.r_[0, pos]
+    ends, starts = [], []
+    for q in range(size.bit_length()):
+        at = np.searchsorted(whole, pos - (1 << q))
+        hit = np.flatnonzero(whole[at] == pos - (1 << q))
+        ends.append(hit)
+        starts.append(at[hit])
+    ends, starts = np.concatenate(ends), np.concatenate(starts)
+    order = np.argsort(ends, kind="stable")
+    edge = np.searchsorted(ends[order], np.arange(n + 1)).tolist()
+    exact = starts[order].tolist()
+    p, cost = whole.tolist(), [0.0, *penalty.tolist()]
+    value, back = [0.0] * (n + 1), [-1] * (n + 1)
+    queue: deque[tuple[float, int, int]] = deque([(0.0, 0, 0)])  # (f(i) + pos(i), pos(i), i)
+    for j in range(1, n):
         at = p[j]
         while queue[0][1] < at - size:
             queue.popleft()
-        best, where, i = queue[0]
-        length = at - where
-        v = best + size - at + cost[j] if length & (length - 1) else best - where + cost[j]
+        best, _, i = queue[0]
+        v = best + size - at
+        for k in exact[edge[j - 1] : edge[j]]:
+            if value[k] < v:
+                v, i = value[k], k
+        v += cost[j]
         value[j], back[j] = v, i
         key = v + at
         while queue and queue[-1][0] >= key:
             queue.pop()
         queue.append((key, at, j))
-    if n == 0:
-        return []
-    end = p[-1]
-    while queue[0][1] < end - size:
-        queue.popleft()
-    # the last window: any start within reach, at the cost of closing what is left
-    best, i = min((key - where + closing(end - where, size)[0], k) for key, where, k in queue)
+    end = p[n]
+    i = min(range(int(np.searchsorted(whole, end - size)), n), key=lambda k: value[k] + closing(end - p[k], size)[0])
     out = [end]
-    while i >= 0:
+    while i > 0:
         out.append(p[i])
         i = back[i]
     return out[::-1]
@@ -87,12 +101,12 @@ def pack_run(docs: list[tuple[object, np.ndarray]], ends: np.ndarray, size: int,
     ids = np.concatenate([x for _, x in docs])
     begin = np.zeros(len(docs) + 1, np.int64)
     np.cumsum(lengths, out=begin[1:])
-    cuts = np.union1d(np.flatnonzero(ends[ids]) + 1, begin[1:])
-    cuts = np.union1d(cuts, np.arange(grid, begin[-1], grid))
-    is_doc = np.isin(cuts, begin[1:], assume_unique=False)
-    is_end = np.zeros(len(cuts), bool)
-    is_end[:] = ends[ids[cuts - 1]]
-    penalty = np.where(is_doc, 0.0, np.where(is_end, at_sentence, inside))
+    price = np.full(len(ids) + 1, np.nan)
+    price[grid::grid] = inside
+    price[1:][ends[ids]] = at_sentence
+    price[begin[1:]] = 0.0
+    cuts = np.flatnonzero(~np.isnan(price))
+    penalty = price[cuts]
     windows, last = [], 0
     chosen = choose_cuts(cuts, penalty, size)
     for k, c in enumerate(chosen):
@@ -114,40 +128,39 @@ def pack_run(docs: list[tuple[object, np.ndarray]], ends: np.ndarray, size: int,
             at = stop
 
 
-def packed(spark: SparkSession, docs: DataFrame, size: int = 2048, end_id: int = 1, name: str = "byte_bpe_50k.json", path: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The pieces, with their ids as little-endian unsigned 32-bit integers."""
+def packed(spark: SparkSession, docs: DataFrame, size: int = 2048, end_id: int = 1, name: str = "byte_bpe_50k.json", path: str | None = None, id_col: str = "doc_id", text_col: str = "text", digest: bool = False) -> DataFrame:
+    """The pieces, with their ids as little-endian unsigned 32-bit integers, or with their checksums."""
     ship(spark)
+    schema = _SCHEMA + (", ids_crc32 long" if digest else ", ids binary")
+    names = [x.split()[0] for x in schema.split(", ")]
+    kinds = [pa.int64()] * 6 + [pa.int64() if digest else pa.binary()]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc, ends = encoder(name, path), sentence_ends(name, path)
         first = TaskContext.get().partitionId() << 36
-        names = [x.split()[0] for x in _SCHEMA.split(", ")]
-        kinds = [pa.int64()] * 6 + [pa.binary()]
 
-        def flush(docs, first):
+        def table(rows):
+            return pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names)
+
+        def emit(docs):
+            nonlocal first
             rows, top, weight = [], -1, 0
             for d, start, length, w, offset in pack_run(docs, ends, size):
                 key, ids = docs[d]
-                rows.append((key, start, length, len(ids), first + w, offset, ids[start : start + length].astype("<u4").tobytes()))
+                piece = ids[start : start + length].astype("<u4")
+                rows.append((key, start, length, len(ids), first + w, offset, zlib.crc32(piece) if digest else piece.tobytes()))
                 top = w
                 weight += length
                 if weight > 1 << 21:
-                    yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names), 0
+                    yield table(rows)
                     rows, weight = [], 0
-            yield (pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names) if rows else None), top + 1
-
-        def emit(docs):
-            nonlocal first
-            for out, used in flush(docs, first):
-                first += used
-                if out is not None:
-                    yield out
+            if rows:
+                yield table(rows)
+            first += top + 1
 
         held, total = [], 0
-        tail = np.array([end_id], "<u2").tobytes()
         for b in batches:
-            for key, text in zip(b.column(0).to_pylist(), b.column(1), strict=True):
-                ids = np.frombuffer(enc.ids(text.as_py()) + tail, "<u2")
+            for key, ids in zip(b.column(0).to_pylist(), enc.batch(b.column(1), end_id), strict=True):
                 held.append((key, ids))
                 total += len(ids)
                 if total >= RUN:
@@ -155,15 +168,9 @@ def packed(spark: SparkSession, docs: DataFrame, size: int = 2048, end_id: int =
                     held, total = [], 0
         yield from emit(held)
 
-    return docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text_col}` as text").mapInArrow(run, _SCHEMA)
-
-
-def _digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for b in batches:
-        crc = [zlib.crc32(x.as_buffer()) for x in b.column("ids")]
-        yield pa.record_batch([*(b.column(k) for k in ("doc_id", "start", "length")), pa.array(crc, pa.int64()), *(b.column(k) for k in ("doc_tokens", "sequence_id", "offset"))], ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"])
+    return docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text_col}` as text").mapInArrow(run, schema)
 
 
 def pack_documents(spark: SparkSession, docs: DataFrame) -> DataFrame:
     """doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset of every piece."""
-    return packed(spark, docs).mapInArrow(_digest, "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long")
+    return packed(spark, docs, digest=True).select("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")

@@ -5,9 +5,10 @@ import zlib
 from collections import defaultdict
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
-from sparsefront.llm import chat, html_text, huffman, mixing, packing, quality, sharding, tokens
+from sparsefront.llm import chat, common, html_text, huffman, mixing, packing, quality, sharding, tokens
 
 SF = "/root/testdata/sf0.001"
 DOC = "doc_id long, text string, lang string, source string, n_chars long, _m_key string"
@@ -20,8 +21,16 @@ def odd_docs(spark):
 
 
 def plain(name, text):
-    enc = tokens.encoder(name).tok
-    return enc.encode(text or "", add_special_tokens=False).ids
+    """The library's own ids, by a tokenizer that nothing else has touched."""
+    from sparsefront import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    if name not in _fresh:
+        _fresh[name] = Tokenizer.from_file(_tokenizer_assets.path(name))
+    return _fresh[name].encode(text or "", add_special_tokens=False).ids
+
+
+_fresh = {}
 
 
 # pages
@@ -212,26 +221,25 @@ def test_mixture_of_odd_rows(spark):
 def test_ids_equal_those_of_whole_texts(spark, name):
     texts = [r.text for r in spark.read.parquet(f"{SF}/documents.parquet").collect()]
     r = random.Random(1)
-    texts += [*ODD, *("".join(r.choice(" \n\tab.'é1ÄΣ|") for _ in range(40)) for _ in range(300))]
-    enc = tokens.encoder(name)
-    for t in texts:
-        assert np.frombuffer(enc.ids(t), "<u2").tolist() == plain(name, t)
+    some = [*" \n\tab.'é1ÄΣ|", "  ", "\n\n", "\x85", "\u3000", "\u0301", "İ", "ß", "ǅ", "\0", "the", "don't", "!!", "%%%", "<|", "中文", "😀", "\u200b"]
+    texts += [*ODD, *MARKED, *("".join(r.choice(some) for _ in range(r.randrange(40))) for _ in range(3000))]
+    got = tokens.encoder(name).batch(pa.array(texts, pa.string()), 7)
+    assert len(got) == len(texts)
+    for t, ids in zip(texts, got, strict=True):
+        assert ids.tolist() == [*plain(name, t), 7]
+    assert [x.tolist() for x in tokens.encoder(name).batch(pa.array([None, "", "a\nb"], pa.large_string()), 7)][:2] == [[7], [7]]
 
 
-MARKED = ["a <|endoftext|> b", "<|endoftext|>", "x<|endoftext|><|endoftext|> y", "a  <|endoftext|>\n\n<|endoftext|>\tb <|startoftext|>c", "<|EndOfText|> <|end of text|> <|"]
+MARKED = ["a <|endoftext|> b", "<|endoftext|>", "x<|endoftext|><|endoftext|> y", "a  <|endoftext|>\n\n<|endoftext|>\tb <|startoftext|>c", "<|EndOfText|> <|end of text|> <|", "hello <|endoftext|>x"]
 
 
 @pytest.mark.parametrize("name", ["byte_bpe_50k.json", "word_bpe_49k.json"])
 def test_markers_get_the_ids_of_the_library(name):
-    from sparsefront import _tokenizer_assets
-    from tokenizers import Tokenizer
-
-    tok = Tokenizer.from_file(_tokenizer_assets.path(name))
     r = random.Random(6)
     texts = [*MARKED, *("".join(r.choice([" ", "\n", "a", "É", "<|endoftext|>", "<|startoftext|>", "<|", "|>"]) for _ in range(30)) for _ in range(300))]
-    for t in texts:
-        assert np.frombuffer(tokens.encoder(name).ids(t), "<u2").tolist() == tok.encode(t, add_special_tokens=False).ids
-    assert tok.token_to_id("<|endoftext|>") in np.frombuffer(tokens.encoder(name).ids(MARKED[0]), "<u2").tolist()
+    for t, ids in zip(texts, tokens.encoder(name).batch(pa.array(texts), 0), strict=True):
+        assert ids[:-1].tolist() == plain(name, t)
+    assert {"byte_bpe_50k.json": [31373, 220, 50256, 87], "word_bpe_49k.json": [3306, 49407, 343]}[name] == plain(name, MARKED[-1])
 
 
 def test_cuts_inside_sentences_every_32_ids():
@@ -272,8 +280,7 @@ def test_cuts_cost_no_more_than_any():
             total += packing.closing(n, 16)[0] if final else (0 if n & (n - 1) == 0 else 16 - n) + cost[pos.index(c)]
             last = c
         assert last == pos[-1]
-        # a window of exactly a power of two below the size is a free gift that the queue doesn't look for
-        assert total <= exhaustive(pos, cost, 16) + 16
+        assert total == exhaustive(pos, cost, 16)
 
 
 @pytest.mark.parametrize("odd", [True, False])
@@ -339,6 +346,26 @@ def test_encoded_round_trip(spark, odd):
     assert huffman.encoded_documents(spark, docs.limit(0)).count() == 0
 
 
+def test_equal_long_rows_are_encoded_once_each(spark):
+    text = "ab " * 160_000
+    docs = spark.createDataFrame([(7, text)] * 12 + [(3, "x <|endoftext|> y"), (None, "n")], "doc_id long, text string").repartition(5)
+    got = sorted(map(tuple, huffman.encoded_documents(spark, docs).collect()), key=lambda r: r[1])
+    long, at, want = [*plain("word_bpe_49k.json", text), 2], 0, []
+    for i, ids in [(None, [*plain("word_bpe_49k.json", "n"), 2]), (3, [*plain("word_bpe_49k.json", "x <|endoftext|> y"), 2]), *[(7, long)] * 12]:
+        want.append((i, at, len(ids), zlib.crc32(np.array(ids, "<u4").tobytes())))
+        at += len(ids)
+    assert got == want
+
+
+def test_files_ascend(spark):
+    docs = spark.range(5000).selectExpr("(id * 7919) % 5000 as doc_id", "concat('w', id) as text")
+    with common.Scratch(spark) as s:
+        blocks, _ = huffman.write_ids(spark, docs, s)
+        rows = sorted((r.part, r.seq, np.frombuffer(r.doc_ids, "<i8").tolist(), r._file) for r in blocks.selectExpr("*", "input_file_name() as _file").collect())
+        assert [d for r in rows for d in r[2]] == list(range(5000))
+        assert [r[3] for r in rows] == sorted(r[3] for r in rows) and len({r[3] for r in rows}) > 1
+
+
 # pipeline
 def test_pipeline_stage_by_stage(spark, tmp_path):
     import corpus_pipeline as p
