@@ -6,6 +6,7 @@ costs a re-read and not a re-computation. Nothing here keeps state on one machin
 
 from __future__ import annotations
 
+import ctypes
 import gc
 import io
 import os
@@ -13,15 +14,17 @@ import tempfile
 import time
 import uuid
 import zipfile
-from contextlib import contextmanager
+from collections.abc import Iterator
+from contextlib import contextmanager, suppress
 from pathlib import Path
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _SHIPPED: set[str] = set()
-BATCH = 16 << 20
+BATCH = 4 << 20
 
 
 def ship(spark: SparkSession) -> None:
@@ -44,6 +47,8 @@ def shared_folder(spark: SparkSession) -> str:
     """The folder all executors share; a temporary one is set only where the session names none (local tests)."""
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not named:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         named = tempfile.mkdtemp(prefix="scratch-")
         spark.sparkContext.setCheckpointDir(named)
     return named
@@ -63,6 +68,26 @@ def settings(spark: SparkSession, **pairs):
             spark.conf.unset(k) if v is None else spark.conf.set(k, v)
 
 
+def tidy(run):
+    """The Arrow function ``run``, after which the worker process gives the memory that it no longer needs back to the machine."""
+
+    def go(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from run(batches)
+        pa.default_memory_pool().release_unused()
+        with suppress(OSError, AttributeError):
+            ctypes.CDLL(None).malloc_trim(0)
+
+    return go
+
+
+def free_name(df: DataFrame, name: str) -> str:
+    """A column name that df doesn't have."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 class Scratch:
     """Tables written to the shared folder. ``keep`` marks what outlives the ``with`` block."""
 
@@ -74,11 +99,11 @@ class Scratch:
         ship(self.spark)
         return self
 
-    def save(self, df: DataFrame, keep: bool = False, rows: int = 2000) -> DataFrame:
-        """Write and read back; ``rows`` is the most rows of an Arrow batch while Python runs, and ``BATCH`` the most bytes of more than one row."""
+    def save(self, df: DataFrame, keep: bool = False, rows: int = 2000, size: int = BATCH) -> DataFrame:
+        """Write and read back; ``rows`` is the most rows of an Arrow batch while Python runs, and ``size`` the most bytes of more than one row."""
         path = f"{self.root}/{len(self.made):03d}" + "k" * keep
         self.made.append(path)
-        with settings(self.spark, spark__sql__execution__arrow__maxRecordsPerBatch=rows, spark__sql__execution__arrow__maxBytesPerBatch=BATCH):
+        with settings(self.spark, spark__sql__execution__arrow__maxRecordsPerBatch=rows, spark__sql__execution__arrow__maxBytesPerBatch=size):
             df.write.parquet(path)
         return self.spark.read.schema(df.schema).parquet(path)
 
@@ -109,13 +134,15 @@ def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
-def likely_in(df: DataFrame, column: str, keys: DataFrame, bits: int = 24, most: int = 1 << 22) -> DataFrame:
+def likely_in(df: DataFrame, column: str, keys: DataFrame, most: int = 27) -> DataFrame:
     """Rows of df whose column may be among keys (one column of that name), before the join that decides.
 
-    The keys' hashes set bits in a map of fixed size, kept as at most 2**18 rows of 64-bit words, which is broadcast; so rows that the join would drop are
-    not shuffled to it. With more than ``most`` keys the map would be full, and df is returned as it is.
+    The keys' hashes set bits in a map of about eight bits for a key, kept as rows of 64-bit words (2**21 of them at most), which is broadcast; so rows that the join would drop are
+    not shuffled to it. The more keys there are beyond the largest map, the fewer rows it rules out; a map that would be full is left out.
     """
-    if keys.count() > most:
+    count = keys.count()
+    bits = min(most, max(20, (8 * count).bit_length()))
+    if count > 2 << bits:
         return df
     place = F.xxhash64(column).bitwiseAND((1 << bits) - 1)
     at = keys.select(place.alias("_at"))

@@ -30,7 +30,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import Scratch, partitions, ship
+from .common import Scratch, partitions, ship, tidy
 from .shingles import binary_column, raw
 from .tokens import encoder
 
@@ -159,7 +159,7 @@ def write_ids(spark: SparkSession, docs: DataFrame, s: Scratch, name: str = "wor
     """The blocks and the codebook, as written to the shared folder and read back."""
     ship(spark)
     docs = docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text_col}` as text")
-    ids = s.save(docs.mapInArrow(_tokenized(name, path, end_id), "doc_id long, ids binary"), rows=5000)
+    ids = s.save(docs.mapInArrow(tidy(_tokenized(name, path, end_id)), "doc_id long, ids binary"), rows=5000, size=16 << 20)
     counts = ids.select("ids").mapInArrow(_counts, "id int, n long").groupBy("id").agg(F.sum("n").alias("n")).collect()  # at most 65,536 rows
     total = np.zeros(1 << 16, np.int64)
     for r in counts:
@@ -202,7 +202,7 @@ def write_ids(spark: SparkSession, docs: DataFrame, s: Scratch, name: str = "wor
     files = max(partitions(spark), math.ceil(total.sum() / FILE))
     order = ["doc_id", "_tie", "ids"]
     dealt = ids.withColumn("_tie", F.xxhash64("ids")).repartitionByRange(files, "doc_id", "_tie").sortWithinPartitions(*order).select("doc_id", "ids")
-    blocks = s.save(dealt.mapInArrow(run, _BLOCKS), keep=True, rows=500)
+    blocks = s.save(dealt.mapInArrow(tidy(run), _BLOCKS), keep=True, rows=500)
     s.drop(ids)
     return blocks, book
 
@@ -231,7 +231,7 @@ def read_ids(spark: SparkSession, blocks: DataFrame, book: DataFrame, digest: bo
                 out = pa.array([zlib.crc32(x) for x in got], pa.int64()) if digest else pa.array([x.tobytes() for x in got], pa.binary())
                 yield pa.record_batch([pa.array(doc, mask=doc == np.iinfo(np.int64).min), pa.array(begin + end - lengths), pa.array(lengths), out], ["doc_id", "start", "n_tokens", value.split()[0]])
 
-    return whole.select("begin", "doc_ids", "lengths", "checkpoints", "payload", "n_tokens").mapInArrow(run, f"doc_id long, start long, n_tokens long, {value}")
+    return whole.select("begin", "doc_ids", "lengths", "checkpoints", "payload", "n_tokens").mapInArrow(tidy(run), f"doc_id long, start long, n_tokens long, {value}")
 
 
 def encoded_documents(spark: SparkSession, docs: DataFrame) -> DataFrame:

@@ -13,8 +13,10 @@ contents of its segments, and by their one-deletion neighbourhoods where v_i = 1
 
 Skew. Equal sets are one set from the start. A first pass over a few segments links every set to one earlier set that shares one, verifies,
 and labels components. The full pass then only looks for index entries shared by different components: entries are deduplicated by (entry,
-component) before the shuffle, so a group of near copies costs one entry for a batch of rows, however large it is. Pairs across components that
-share an entry are all verified; pairs within a component need no proof, being reachable already. No pair set grows with the square of a group.
+component) before the shuffle, so a group of near copies costs one entry for a batch of rows, however large it is. Pairs within a component need no
+proof, being reachable already. Rounds of trial pairs, linear in the entries, let components grow together; then all pairs of sets in different components that share an entry are compared by
+size and sketch inside the join, and what is left is verified. Sets that can be similar to none but an equal one have no entries. What still grows with the square of its length is
+the comparison within the list of an entry that many components share; it puts out survivors only, each pair about once.
 
 Results for odd input: null or empty text and text without words give an empty set, linked with nothing (component_id = doc_id). Null doc_id: the row
 is returned with its set size and a null component_id, and links nothing. Repeated rows: each is returned, with the same component; doc_id is a
@@ -29,14 +31,16 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import Scratch, components, likely_in, mix, partitions
+from .common import Scratch, components, likely_in, mix, partitions, tidy
 from .shingles import binary_column, parts, raw, shingle_sets
 
 PROBE, EXACT = 1, 2
 FIRST = 6  # segments of each window in the first pass
+ROUNDS, FEW = 8, 0.001  # rounds of trial pairs, which end before where fewer links than this share of the sets were found
+BEFORE = 3  # how many entries back the last join looks for one that a pair shares as well
 
 
 @lru_cache(100_000)
@@ -61,6 +65,12 @@ def tolerance(n: int, num: int, den: int) -> int:
     return (n + n * den // num) * (den - num) // (den + num)
 
 
+@lru_cache(100_000)
+def lone(n: int, k: int, shift: int, num: int, den: int) -> bool:
+    """Has window k no pair of different sets in which one of n elements is the smaller side (shift 0) or the larger one in the band above?"""
+    return k >= 0 and (n * num > top(k, num, den) * den if shift else tolerance(n, num, den) == 0)
+
+
 @lru_cache(100_000)
 def allocation(k: int, num: int, den: int) -> tuple[int, int]:
     """(m, c) of window k: segments, and how many of them have one-deletion neighbourhoods."""
@@ -68,7 +78,7 @@ def allocation(k: int, num: int, den: int) -> tuple[int, int]:
     need = tolerance(n, num, den) + 1
     best = (math.inf, need, 0)
     for m in range(1, 2 * need + 8):
-        empty = m * math.exp(-n / m)
+        empty = m * math.exp(-n / m) if m > 1 else 0.0
         spare = math.ceil(empty + 2 * math.sqrt(empty)) if empty > 0.05 else 0
         c = max(0, need + spare - m)
         if c <= m:
@@ -85,6 +95,8 @@ def entries(values: np.ndarray, off: np.ndarray, num: int, den: int, first: int
     with np.errstate(over="ignore"):
         for shift in (0, 1):
             win = np.where(bands - shift >= 0, bands - shift, -1)
+            # a set that no other size or content can be similar to needs no entries: equal sets are one already
+            win[np.array([lone(int(x), int(w), shift, num, den) for x, w in zip(n, win, strict=True)], bool)] = -1
             table = {w: allocation(w, num, den) for w in set(win.tolist()) if w >= 0}
             m = np.array([table[w][0] if w >= 0 else 0 for w in win.tolist()], np.int64)
             c = np.array([table[w][1] if w >= 0 else 0 for w in win.tolist()], np.int64)
@@ -294,11 +306,11 @@ def verified(s: Scratch, pairs: DataFrame, sets: DataFrame, num: int, den: int)
     """The pairs (a, b) whose sets reach the threshold: by their sketches first, which only rule out, then by the sets."""
     left = sets.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("bits").alias("xa"))
     right = sets.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("bits").alias("xb"))
-    pairs = s.save(pairs.join(left, "a").join(right, "b").select("a", "b", "na", "nb", "xa", "xb").mapInArrow(_plausible(num, den), "a long, b long"))
+    pairs = s.save(pairs.join(left, "a").join(right, "b").select("a", "b", "na", "nb", "xa", "xb").mapInArrow(tidy(_plausible(num, den)), "a long, b long"))
     left = likely_in(sets.select(F.col("id").alias("a"), F.col("toks").alias("ta")), "a", pairs.select("a").distinct())
     right = likely_in(sets.select(F.col("id").alias("b"), F.col("toks").alias("tb")), "b", pairs.select("b").distinct())
     both = pairs.join(left, "a").join(right, "b").select("a", "b", "ta", "tb")
-    return s.save(both.mapInArrow(_similar(num, den), "a long, b long"), rows=200)
+    return s.save(both.mapInArrow(tidy(_similar(num, den)), "a long, b long"), rows=200)
 
 
 def jaccard_components(spark: SparkSession, docs: DataFrame, num: int = 80, den: int = 100, k: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -306,7 +318,7 @@ def jaccard_components(spark: SparkSession, docs: DataFrame, num: int = 80, den:
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     known = docs.where("doc_id is not null")
     with Scratch(spark) as s:
-        seen = s.save(docs.mapInArrow(_describe(num, den, k), "doc_id long, n long, f1 long, f2 long, keys array<long>"), rows=1000)
+        seen = s.save(docs.mapInArrow(tidy(_describe(num, den, k)), "doc_id long, n long, f1 long, f2 long, keys array<long>"), rows=1000)
         if seen.select("doc_id").distinct().count() < seen.count():  # repeated rows: one of each for the links
             known = known.dropDuplicates(["doc_id"])
         real = seen.where("n > 0 and doc_id is not null")
@@ -321,7 +333,7 @@ def jaccard_components(spark: SparkSession, docs: DataFrame, num: int = 80, den:
         pairs = s.save(votes.groupBy("id").agg(F.max_by("hub", F.struct("count", -F.col("hub"))).alias("b")).select(F.col("id").alias("a"), "b"))
         s.drop(early, hub)
         ids = s.save(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct())
-        sets = s.save(likely_in(known, "doc_id", ids).join(ids.hint("shuffle_hash"), "doc_id").select(F.col("doc_id").alias("id"), "text").mapInArrow(_sets(k), "id long, n long, toks binary, bits binary, s0 long, s1 long, s2 long, s3 long"))
+        sets = s.save(likely_in(known, "doc_id", ids).join(ids.hint("shuffle_hash"), "doc_id").select(F.col("doc_id").alias("id"), "text").mapInArrow(tidy(_sets(k)), "id long, n long, toks binary, bits binary, s0 long, s1 long, s2 long, s3 long"))
         s.sweep()
         links = verified(s, pairs, sets, num, den)
         s.drop(sets)
@@ -333,7 +345,7 @@ def jaccard_components(spark: SparkSession, docs: DataFrame, num: int = 80, den:
         size = label.agg(F.sum("n")).first()[0] or 0
         buckets = max(partitions(spark), math.ceil(size * 7 / (16 << 20)))
         text = known.join(label.select(F.col("id").alias("doc_id"), "comp").hint("shuffle_hash"), "doc_id").select("comp", "text")
-        bundle = text.mapInArrow(_bundles(num, den, k, buckets), "bucket int, keys binary, comps binary, refs binary")
+        bundle = text.mapInArrow(tidy(_bundles(num, den, k, buckets)), "bucket int, keys binary, comps binary, refs binary")
         shared = s.save(bundle.repartition(buckets, "bucket").groupBy("bucket").applyInArrow(_shared, "key long, comp long"), rows=1000)
         s.sweep()
         if not shared.isEmpty():
@@ -341,9 +353,9 @@ def jaccard_components(spark: SparkSession, docs: DataFrame, num: int = 80, den:
             comps = s.save(shared.select("comp").distinct())
             due = s.save(label.join(comps, "comp").select(F.col("id").alias("doc_id"), "comp"))
             text = likely_in(known, "doc_id", due.select("doc_id")).join(due.hint("shuffle_hash"), "doc_id").select(F.col("doc_id").alias("id"), "comp", "text")
-            sets = s.save(text.mapInArrow(_sets(k), "id long, comp long, n long, toks binary, bits binary, s0 long, s1 long, s2 long, s3 long"))
+            sets = s.save(text.mapInArrow(tidy(_sets(k)), "id long, comp long, n long, toks binary, bits binary, s0 long, s1 long, s2 long, s3 long"))
             s.sweep()
-            rows = sets.select("id", "comp", "n", "toks").mapInArrow(_rows(num, den), "key long, id long, comp long, n long, flag int")
+            rows = sets.select("id", "comp", "n", "toks").mapInArrow(tidy(_rows(num, den)), "key long, id long, comp long, n long, flag int")
             rows = s.save(likely_in(rows, "key", keys).join(keys, "key"))
             s.sweep()
             links = links.unionByName(_across(s, rows, sets, num, den))
@@ -356,39 +368,51 @@ def jaccard_components(spark: SparkSession, docs: DataFrame, num: int = 80, den:
         return s.save(out.unionByName(bare), keep=True)
 
 
+def _packed(key: str, flag: str) -> F.Column:
+    return F.shiftleft(key, 2).bitwiseOR(F.col(flag).cast("long"))
+
+
 def _across(s: Scratch, rows: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
-    """Links between different components. Rounds first try one pair for each (entry, component), so that components grow together at a
-    cost in proportion to the entries; then all pairs of sets that share an entry and still lie in different components are tried. The join
-    on entries compares sizes and 256-bit sketches, so it puts out few pairs that aren't similar."""
+    """Links between different components. Rounds first try one pair for each (entry, component), drawn anew each time, so that components grow together at a
+    cost in proportion to the entries; they end when few links are found. Then the pairs of sets that share an entry and still lie in different components are tried. The
+    join on entries compares sizes and 256-bit sketches, and leaves a pair out that the entry before in both sets' order has put out already."""
     done = s.save(s.spark.createDataFrame([], "a long, b long"))
     found, label = done, s.save(rows.select("id", "comp").distinct())
     now = rows
-    for _ in range(3):
-        hub = now.groupBy("key").agg(F.min("comp").alias("hub_comp"))
-        least = now.groupBy("key", "comp").agg(F.min("id").alias("one"))
+    for turn in range(ROUNDS):
+        least = now.groupBy("key", "comp").agg(F.min_by("id", F.xxhash64("id", F.lit(turn))).alias("one"))
+        hub = now.groupBy("key").agg(F.min_by("comp", F.xxhash64("comp", F.lit(turn))).alias("hub_comp"))
         head = least.join(hub, "key").where("comp = hub_comp").select("key", F.col("one").alias("b"), "hub_comp")
         star = least.join(head, "key").where("comp <> hub_comp").select(F.least("one", "b").alias("a"), F.greatest("one", "b").alias("b")).distinct()
         star = s.save(star.join(done, ["a", "b"], "left_anti"))
         new = verified(s, star, sets, num, den)
         s.sweep()
-        if new.isEmpty():
+        links = new.count()
+        if links:
+            done, found = s.save(done.unionByName(star)), found.unionByName(new)
+            la, lb = label.select(F.col("id").alias("a"), F.col("comp").alias("ca")), label.select(F.col("id").alias("b"), F.col("comp").alias("cb"))
+            grown = components(s, new.join(la, "a").join(lb, "b").select(F.col("ca").alias("a"), F.col("cb").alias("b")))
+            grown = grown.withColumnRenamed("id", "comp")
+            label = s.save(label.join(grown, "comp", "left").select("id", F.coalesce("component", "comp").alias("comp")))
+            now = now.join(grown, "comp", "left").select("key", "id", "n", "flag", F.coalesce("component", "comp").alias("comp"))
+            mixed = now.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.max(F.col("flag").bitwiseAND(PROBE)).alias("p"))
+            mixed = s.save(mixed.where("lo < hi and p > 0").select("key"))
+            now = s.save(now.join(mixed, "key"))
+            s.sweep()
+        if links < FEW * label.count():
             break
-        done, found = s.save(done.unionByName(star)), found.unionByName(new)
-        la, lb = label.select(F.col("id").alias("a"), F.col("comp").alias("ca")), label.select(F.col("id").alias("b"), F.col("comp").alias("cb"))
-        grown = components(s, new.join(la, "a").join(lb, "b").select(F.col("ca").alias("a"), F.col("cb").alias("b")))
-        grown = grown.withColumnRenamed("id", "comp")
-        label = s.save(label.join(grown, "comp", "left").select("id", F.coalesce("component", "comp").alias("comp")))
-        now = now.join(grown, "comp", "left").select("key", "id", "n", "flag", F.coalesce("component", "comp").alias("comp"))
-        mixed = now.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.max(F.col("flag").bitwiseAND(PROBE)).alias("p"))
-        mixed = s.save(mixed.where("lo < hi and p > 0").select("key"))
-        now = s.save(now.join(mixed, "key"))
-        s.sweep()
+    order = Window.partitionBy("id").orderBy("key", "flag")
+    now = now.select("key", "id", "comp", "n", "flag", *[F.lag(_packed("key", "flag"), i).over(order).alias(f"p{i}") for i in range(1, BEFORE + 1)])
     now = s.save(now.join(sets.select("id", "s0", "s1", "s2", "s3"), "id"))
     left = now.where(F.col("flag").bitwiseAND(PROBE) > 0).select("key", *[F.col(c).alias(f"x_{c}") for c in now.columns if c != "key"])
     right = now.select("key", *[F.col(c).alias(f"y_{c}") for c in now.columns if c != "key"])
     apart = sum((F.bit_count(F.col(f"x_s{i}").bitwiseXOR(F.col(f"y_s{i}"))) for i in range(4)), F.lit(0))
     on = (left["key"] == right["key"]) & (F.col("x_comp") != F.col("y_comp")) & (F.col("x_n") <= F.col("y_n")) & (F.col("y_n") * num <= F.col("x_n") * den)
     on &= (F.col("x_flag").bitwiseOR(F.col("y_flag")).bitwiseAND(EXACT) > 0) & (apart * (den + num) <= (F.col("x_n") + F.col("y_n")) * (den - num))
+    for i in range(1, BEFORE + 1):
+        for j in range(1, BEFORE + 1):  # the same key, probed by x, and an exact entry on one side
+            x, y = F.col(f"x_p{i}"), F.col(f"y_p{j}")
+            on &= ~F.coalesce((F.shiftright(x, 2) == F.shiftright(y, 2)) & (x.bitwiseAND(PROBE) > 0) & (x.bitwiseOR(y).bitwiseAND(EXACT) > 0), F.lit(False))
     pairs = left.join(right, on).select(F.least("x_id", "y_id").alias("a"), F.greatest("x_id", "y_id").alias("b")).distinct()
     pairs = s.save(pairs.join(done, ["a", "b"], "left_anti"))
     s.sweep()

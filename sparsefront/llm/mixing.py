@@ -15,7 +15,7 @@ cover all documents.
 
 Odd input: null language or source is a value of its own; null and empty texts have 0 tokens and belong to the prefix where their place in the
 permutation falls; rows with equal doc_id stand or fall together; null doc_id is a key like any other. Columns named like the operator's own are
-kept as they are, since the operator's columns are prefixed. An empty table gives an empty result.
+kept as they are; the operator's get a longer name then. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -27,7 +27,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Scratch
+from .common import Scratch, free_name
 
 Path = tuple[str, str, str]
 _LEAF = ["_m_domain", "_m_lang", "_m_source"]
@@ -86,6 +86,7 @@ def token_count(text: Column) -> Column:
 def mixed(spark: SparkSession, docs: DataFrame, share: float = 0.8, epochs: int = 2, seed: int = 17, weight: Callable = equal_weights, domain: Column | None = None, most_leaves: int = 100_000) -> DataFrame:
     """The selected rows of docs, with all columns, once for each epoch in which they are taken, which ``_m_epoch`` counts from 0."""
     domain = domain_of() if domain is None else domain
+    given, docs = docs, docs.toDF(*[f"_in_{i}" if c.lower().startswith("_m_") else c for i, c in enumerate(docs.columns)])
     named = docs.withColumns({"_m_domain": F.coalesce(domain, F.lit("(null)")), "_m_lang": F.coalesce("lang", F.lit("(null)")), "_m_source": F.coalesce("source", F.lit("(null)"))})
     with Scratch(spark) as s:
         light = s.save(named.select(*_LEAF, F.col("doc_id").cast("long").alias("_m_id"), token_count(F.col("text")).alias("_m_tokens")))
@@ -120,7 +121,8 @@ def mixed(spark: SparkSession, docs: DataFrame, share: float = 0.8, epochs: int
         more = (F.col("_m_rest") > 0) & ((F.col("_m_range") < F.col("_m_end")) | ((F.col("_m_range") == F.col("_m_end")) & F.coalesce(F.struct("_m_key", "_m_id") <= F.col("_m_last"), F.lit(False))))
         times = F.col("_m_whole") + F.when(more, 1).otherwise(0)
         out = mine.withColumn("_m_times", times).where("_m_times > 0").withColumn("_m_epoch", F.explode(F.sequence(F.lit(0), F.col("_m_times") - 1)))
-        return out.select(*docs.columns, "_m_domain", "_m_epoch")
+        mine = [F.col(c).alias(name) for c, name in zip(docs.columns, given.columns, strict=True)]
+        return out.select(*mine, *(F.col(c).alias(free_name(given, c)) for c in ("_m_domain", "_m_epoch")))
 
 
 def mixture(spark: SparkSession, docs: DataFrame) -> DataFrame:

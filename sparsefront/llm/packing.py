@@ -26,8 +26,8 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import ship
-from .tokens import encoder, sentence_ends
+from .common import Scratch, ship, tidy
+from .tokens import SLICE, encoder, sentence_ends
 
 RUN = 1_000_000  # ids of a run, about
 _SCHEMA = "doc_id long, start long, length long, doc_tokens long, sequence_id long, offset long"
@@ -128,7 +128,7 @@ def pack_run(docs: list[tuple[object, np.ndarray]], ends: np.ndarray, size: int,
             at = stop
 
 
-def packed(spark: SparkSession, docs: DataFrame, size: int = 2048, end_id: int = 1, name: str = "byte_bpe_50k.json", path: str | None = None, id_col: str = "doc_id", text_col: str = "text", digest: bool = False) -> DataFrame:
+def packed(spark: SparkSession, docs: DataFrame, size: int = 2048, end_id: int = 1, name: str = "byte_bpe_50k.json", path: str | None = None, id_col: str = "doc_id", text_col: str = "text", digest: bool = False, at_once: int = SLICE) -> DataFrame:
     """The pieces, with their ids as little-endian unsigned 32-bit integers, or with their checksums."""
     ship(spark)
     schema = _SCHEMA + (", ids_crc32 long" if digest else ", ids binary")
@@ -160,7 +160,7 @@ def packed(spark: SparkSession, docs: DataFrame, size: int = 2048, end_id: int =
 
         held, total = [], 0
         for b in batches:
-            for key, ids in zip(b.column(0).to_pylist(), enc.batch(b.column(1), end_id), strict=True):
+            for key, ids in zip(b.column(0).to_pylist(), enc.batch(b.column(1), end_id, at_once), strict=True):
                 held.append((key, ids))
                 total += len(ids)
                 if total >= RUN:
@@ -168,9 +168,11 @@ def packed(spark: SparkSession, docs: DataFrame, size: int = 2048, end_id: int =
                     held, total = [], 0
         yield from emit(held)
 
-    return docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text_col}` as text").mapInArrow(run, schema)
+    return docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text_col}` as text").mapInArrow(tidy(run), schema)
 
 
-def pack_documents(spark: SparkSession, docs: DataFrame) -> DataFrame:
-    """doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset of every piece."""
-    return packed(spark, docs, digest=True).select("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")
+def pack_documents(spark: SparkSession, docs: DataFrame, at_once: int = SLICE) -> DataFrame:
+    """doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset of every piece; ``at_once`` is the most bytes of text that a worker handles at a time."""
+    with Scratch(spark) as s:
+        pieces = packed(spark, docs, digest=True, at_once=at_once).select("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")
+        return s.save(pieces, keep=True, rows=5000, size=at_once)

@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import settings, ship
+from .common import settings, ship, tidy
 from .shingles import parts, raw, word_hashes
 
 BITS = 18
@@ -66,7 +66,7 @@ def features(data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]
 def _extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in batches:
         data, off = raw(b.column(1))
-        for lo, hi in parts(off, 1 << 20):
+        for lo, hi in parts(off):
             place, row = features(data[off[lo] : off[hi]], off[lo : hi + 1] - off[lo])
             edge = np.searchsorted(row, np.arange(hi - lo + 1))
             yield pa.record_batch([b.column(0).slice(lo, hi - lo), pa.array([place[x:y].astype(np.int32).tobytes() for x, y in zip(edge, edge[1:], strict=False)], pa.binary())], ["quality", "places"])
@@ -148,7 +148,7 @@ def train(spark: SparkSession, docs: DataFrame, labels: DataFrame, most: int = 6
     few = few.orderBy(F.xxhash64("doc_id"), "doc_id").limit(most)
     text = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(few), "doc_id").select("doc_id", "quality", "text")
     with settings(spark, spark__sql__execution__arrow__maxRecordsPerBatch=1000):
-        rows = text.select("quality", "text").mapInArrow(_extract, "quality int, places binary").collect()
+        rows = text.select("quality", "text").mapInArrow(tidy(_extract), "quality int, places binary").collect()
     return fit(_shuffled([(r.quality, bytes(r.places)) for r in rows]))
 
 
@@ -169,7 +169,7 @@ def score_rows(spark: SparkSession, docs: DataFrame, model: dict, text_col: str
         for b in batches:
             data, off = raw(b.column(at))
             score = []
-            for lo, hi in parts(off, 1 << 20):
+            for lo, hi in parts(off):
                 place, row = features(data[off[lo] : off[hi]], off[lo : hi + 1] - off[lo])
                 up = np.bincount(row, m["w"][place], hi - lo)
                 down = np.sqrt(np.bincount(row, m["r2"][place], hi - lo))
@@ -178,7 +178,7 @@ def score_rows(spark: SparkSession, docs: DataFrame, model: dict, text_col: str
             score = pa.array(np.concatenate(score) if score else np.zeros(0))
             yield pa.record_batch([*b.columns, score], [*b.schema.names, score_col])
 
-    return docs.mapInArrow(run, schema)
+    return docs.mapInArrow(tidy(run), schema)
 
 
 def quality_scores(spark: SparkSession, docs: DataFrame, labels: DataFrame, most: int = 6000) -> DataFrame:

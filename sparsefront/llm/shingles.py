@@ -46,7 +46,7 @@ def raw(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return data[off[0] : off[-1]], off - off[0]
 
 
-def parts(off: np.ndarray, most: int = 1 << 20) -> Iterator[tuple[int, int]]:
+def parts(off: np.ndarray, most: int = 1 << 19) -> Iterator[tuple[int, int]]:
     """Ranges of rows of about ``most`` bytes (arrays of it take some 60 times that), one row at least."""
     lo = 0
     while lo < len(off) - 1:

@@ -52,8 +52,9 @@ class Encoder:
         self.tok = Tokenizer.from_file(path)
         self.spaced = not name.startswith("word")
         self.mark = "\n" if self.spaced else "\0"
-        self.plain = Tokenizer.from_file(path)  # for letters alone, which both vocabularies keep in one piece: no need to split them by the full rule
-        self.plain.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.Split(self.mark, "isolated"), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
+        self.full = self.tok.pre_tokenizer
+        #: For letters alone, which both vocabularies keep in one piece: no need to split them by the full rule.
+        self.plain = pre_tokenizers.Sequence([pre_tokenizers.Split(self.mark, "isolated"), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
         (mark,) = self.tok.encode_batch_fast([self.mark], add_special_tokens=False)
         (self.mark_id,) = mark.ids
 
@@ -71,9 +72,11 @@ class Encoder:
         edge = np.unique(np.r_[np.arange(0, len(words), MANY), len(words)]).astype(np.int32)
         texts = pc.binary_join(pa.ListArray.from_arrays(pa.array(edge), words), self.mark)
         end, got = np.array([self.mark_id], "<u2"), []
+        self.tok.pre_tokenizer = self.plain
         for lo in range(0, len(texts), 50):  # the library's own results take some 100 bytes for each id
-            for e in self.plain.encode_batch_fast(texts[lo : lo + 50].to_pylist(), add_special_tokens=False):
+            for e in self.tok.encode_batch_fast(texts[lo : lo + 50].to_pylist(), add_special_tokens=False):
                 got += [np.array(e.ids, "<u2"), end]
+        self.tok.pre_tokenizer = self.full
         ids = np.concatenate(got)
         is_end = ids == self.mark_id
         length = np.diff(np.flatnonzero(is_end), prepend=-1) - 1
@@ -89,11 +92,11 @@ class Encoder:
         at = np.array([place[p] for p in pieces], np.int64)
         return ragged(flat, (np.cumsum(length) - length)[at], length[at])[0]
 
-    def batch(self, column: pa.Array, end_id: int) -> list[np.ndarray]:
-        """The ids of every row, with end_id after them; null is empty."""
+    def batch(self, column: pa.Array, end_id: int, at_once: int = SLICE) -> list[np.ndarray]:
+        """The ids of every row, with end_id after them; null is empty. More bytes ``at_once`` take more memory and less time."""
         column = pc.fill_null(column, "")
         out: list[np.ndarray] = []
-        for lo, hi in parts(raw(column)[1], SLICE):
+        for lo, hi in parts(raw(column)[1], at_once):
             out += self._slice(column.slice(lo, hi - lo).cast(pa.string()), end_id)
         return out
 
