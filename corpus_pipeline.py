@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sparsefront.llm.common import Scratch
+from sparsefront.llm.common import Scratch, free_name
 from sparsefront.llm.jaccard_join import jaccard_components
 from sparsefront.llm.mixing import mixed
 from sparsefront.llm.packing import pack_documents
@@ -18,8 +18,10 @@ from sparsefront.llm.quality import THRESHOLD, score_rows, train
 
 def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the classifier scores below its threshold go."""
-    model = train(spark, docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
-    return score_rows(spark, docs, model, score_col="_quality").where(F.col("_quality") >= THRESHOLD).drop("_quality")
+    score = free_name(docs, "_quality")
+    with Scratch(spark) as s:  # written here, so that batches stay small in the workers' memory
+        model = train(spark, docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+        return s.save(score_rows(spark, docs, model, score_col=score).where(F.col(score) >= THRESHOLD).drop(score), keep=True)
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -35,7 +37,7 @@ def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return pack_documents(spark, docs)
+    return pack_documents(spark, docs, at_once=3 << 20)
 
 
 STAGES = [("quality classifier", keep_quality), ("n-gram Jaccard join", drop_near_copies), ("mixing to target weights", mix), ("packing", pack)]
