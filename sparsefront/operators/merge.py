@@ -31,10 +31,12 @@ def sorter(spark, method: str):
 
 
 def choose(f: int | None, m: int | None, semiring: Semiring, keep_sorted: bool = False) -> str:
-    """scatter for Boolean lists, hash otherwise; sorted where a long list must stay in order for its consumer."""
-    if keep_sorted and f is not None and m and f >= 0.3 * m:
+    """hash for short lists; for long ones (an eighth of all entries or more, where most words fill up) scatter if the algebra allows it, and sorted where the list must stay in
+    order for its consumer."""
+    long = f is not None and bool(m) and 8 * f >= m
+    if long and keep_sorted:
         return "radix"
-    return "scatter" if semiring.collision_free else "hash"
+    return "scatter" if long and semiring.collision_free else "hash"
 
 
 def merge(pairs: DataFrame, semiring: Semiring, method: str, vertices: DataFrame | None = None, buckets: int | None = None) -> DataFrame:
@@ -69,8 +71,9 @@ def merge_semi(pairs: DataFrame, vertices: DataFrame) -> DataFrame:
     return vertices.join(hit, "id", "left_semi").select(F.col("id").alias("i"), F.lit(True).alias("val"))
 
 
-def head_flags(pairs: DataFrame, buckets: int = 64) -> DataFrame:
+def head_flags(pairs: DataFrame, buckets: int | None = None) -> DataFrame:
     """pairs with head (first of its run of equal indices) and seg (the run's number in its bucket)."""
+    buckets = buckets or int(pairs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     b = pairs.withColumn("bucket", F.pmod(F.xxhash64("dst"), F.lit(buckets)).cast("int"))
     by = Window.partitionBy("bucket").orderBy("dst", "src")
     before = F.lag("dst").over(by)

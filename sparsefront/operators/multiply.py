@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.semiring import OR_AND, Semiring
+from ..session import cut
 from ..sources.graph import Graph
 from .gather import gather_rows
 from .merge import choose, merge, sorter
@@ -17,11 +18,12 @@ def masked(df: DataFrame, mask: DataFrame | None, kind: str, col: str) -> DataFr
     return df if mask is None else df.join(mask.select(F.col("i").alias(col)), col, f"left_{kind}")
 
 
-def multiply_sparse(g: Graph, x: DataFrame, semiring: Semiring, method: str = "auto", mask: DataFrame | None = None, mask_kind: str = "anti", nf: int | None = None, early_mask: bool = False) -> DataFrame:
+def multiply_sparse(g: Graph, x: DataFrame, semiring: Semiring, method: str = "auto", mask: DataFrame | None = None, mask_kind: str = "anti", nf: int | None = None, early_mask: bool = False, f: int | None = None, lazy: bool = False) -> DataFrame:
     """w with w[c] = sum over r of A[r, c] times x[r], touching the rows of x's nonzeros only: (i, val), zeros left out.
 
     Explicit zeros of x are dropped first. The product stands before the shuffle, which carries (dst, prod) alone. The mask is applied after the merge, when
-    there is a row for each index; early_mask applies it to the gathered list.
+    there is a row for each index; early_mask applies it to the gathered list. A sorted merge needs its settings while it runs, so its result is written at once, unless
+    the caller holds ``sorter`` (lazy). f, the entries to be gathered, guides ``auto``.
     """
     x = x.where(semiring.nonzero(F.col("val")))
     bool_ = semiring.collision_free
@@ -30,15 +32,16 @@ def multiply_sparse(g: Graph, x: DataFrame, semiring: Semiring, method: str = "a
     if early_mask:
         pairs = masked(pairs, mask, mask_kind, "dst")
     if method == "auto":
-        method = choose(None, None, semiring)
+        method = choose(f, None if f is None else g.m(), semiring)
     with sorter(g.spark, method):
         out = merge(pairs, semiring, method, g.vertices)
-        return out if early_mask else masked(out, mask, mask_kind, "i")
+        out = out if early_mask else masked(out, mask, mask_kind, "i")
+        return out if lazy or method not in ("comparison", "radix") else cut(out)[0]
 
 
-def multiply_bfs(g: Graph, x: DataFrame, method: str = "auto", mask: DataFrame | None = None, nf: int | None = None) -> DataFrame:
+def multiply_bfs(g: Graph, x: DataFrame, method: str = "auto", mask: DataFrame | None = None, nf: int | None = None, lazy: bool = False) -> DataFrame:
     """The Boolean product."""
-    return multiply_sparse(g, x, OR_AND, method, mask, nf=nf)
+    return multiply_sparse(g, x, OR_AND, method, mask, nf=nf, lazy=lazy)
 
 
 def multiply_dense(g: Graph, x: DataFrame, semiring: Semiring, orientation: str = "rows") -> DataFrame:

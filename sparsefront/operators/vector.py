@@ -61,5 +61,5 @@ def mask_words(w: DataFrame, visited: DataFrame) -> DataFrame:
 
 def expand_words(w: DataFrame, col: str = "i") -> DataFrame:
     """The ids of set bits."""
-    bit = F.explode(F.expr("filter(sequence(0, 63), b -> (bits & shiftleft(1L, b)) <> 0)"))
-    return w.select("word", bit.alias("b")).select((F.col("word") * 64 + F.col("b")).alias(col))
+    each = w.select("word", "bits", F.explode(F.array(*[F.lit(k) for k in range(64)])).alias("b"))
+    return each.where("(bits & shiftleft(1L, b)) <> 0").select((F.col("word") * 64 + F.col("b")).alias(col))

@@ -70,7 +70,7 @@ SHARED = {
     "op_join_shuffle_hash": "select /*+ SHUFFLE_HASH(o) */ o_custkey, count(*) as lines from lineitem l join orders o on l.l_orderkey = o.o_orderkey group by o_custkey",
     "op_join_sort_merge": "select /*+ MERGE(o) */ o_custkey, count(*) as lines from lineitem l join orders o on l.l_orderkey = o.o_orderkey group by o_custkey",
     "op_join_semi": "select c_custkey from customer where exists (select 1 from orders where o_custkey = c_custkey)",
-    "op_join_anti": "select c_custkey from customer where not exists (select 1 from orders where o_custkey = c_custkey)",
+    "op_join_anti": "select o_orderkey from orders where not exists (select 1 from lineitem where l_orderkey = o_orderkey and l_quantity > 40)",
     "op_join_left": "select c_custkey, coalesce(k, 0) as orders from customer left join (select o_custkey, count(*) as k from orders group by o_custkey) o on o_custkey = c_custkey",
     "op_join_full": "select coalesce(a.n, b.n) as nation, a.k as customers, b.k as suppliers from (select c_nationkey as n, count(*) as k from customer group by 1) a full outer join (select s_nationkey as n, count(*) as k from supplier group by 1) b on a.n = b.n",
     "op_join_nested_loop": "select a.s_suppkey as x, b.s_suppkey as y from supplier a join supplier b on a.s_nationkey = b.s_nationkey and a.s_acctbal < b.s_acctbal",

@@ -20,7 +20,7 @@ from ..sources.graph import Graph
 
 @dataclass(frozen=True)
 class CostModel:
-    """Seconds for each row unit of a kernel, and for a job; defaults fitted on the crossing experiment, to be fitted again on another cluster."""
+    """Seconds for each row unit of a kernel, and for a job; the defaults are a guess for one machine; ``fit_model`` takes them from a density sweep."""
 
     sfm: float = 1.0e-7
     spmv: float = 2.5e-7
@@ -33,11 +33,15 @@ def row_units(nf: int, f: int, n: int, m: int) -> dict[str, float]:
     return {"scatter": nf + f, "comparison": nf + f * math.log2(max(f, 2)), "radix": nf + bits * f, "spmv": n + m}
 
 
-def choose_kernel(nf: int, f: int, n: int, m: int, model: CostModel | None = None) -> str:
-    """sfm unless the frontier's edges are so large a share of all that a pass over everything is cheaper: a rule in f / m, not in f."""
+def choose_kernel(nf: int, f: int, n: int, m: int, model: CostModel | None = None, open_: int | None = None) -> str:
+    """The cheapest kernel of a level. sfm unless the frontier's edges are so large a share of all that another is cheaper: a rule in f / m, not in f. With ``open_``,
+    the edges of unvisited vertices, pull is an option, at a dense pass's price for each of them; it is two jobs' plan, so small levels don't switch."""
     c = model or CostModel()
     u = row_units(nf, f, n, m)
-    return "sfm" if c.sfm * u["scatter"] <= c.spmv * u["spmv"] else "spmv"
+    price = {"sfm": c.job + c.sfm * u["scatter"], "spmv": c.job + c.spmv * u["spmv"]}
+    if open_ is not None:
+        price["pull"] = 2 * c.job + c.spmv * open_
+    return min(price, key=price.get)
 
 
 def fit_model(sfm: list[tuple[float, float]], spmv: list[tuple[float, float]]) -> CostModel:

@@ -1,7 +1,7 @@
 """Breadth-first search as repeated products with a frontier, and the baselines it is measured against.
 
 A level takes the frontier (vertices at distance i) and the visited set, and gives the targets of the frontier's edges less the visited ones. Each level is one
-job whose result is checkpointed; counters come from the same job, and the driver sees only them.
+job whose result is written to the shared folder; counters come from the same job, and the driver sees only them.
 """
 
 from __future__ import annotations
@@ -13,11 +13,11 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.semiring import OR_AND
-from ..operators.gather import gather_rows
-from ..operators.merge import sorter
+from ..operators.gather import BROADCAST_ROWS, gather_rows
+from ..operators.merge import choose, sorter
 from ..operators.multiply import multiply_bfs, multiply_dense
 from ..operators.vector import densify, expand_words, mask_words, words
-from ..session import count_of, cut
+from ..session import count_of, cut, drop
 from ..sources.graph import Graph
 
 COMPACT_EVERY = 8
@@ -56,41 +56,59 @@ def finish(g: Graph, dist: DataFrame, fill: bool = True) -> DataFrame:
 
 
 class _Visited:
-    """The levels so far, put together anew now and then, so that plans stay short on deep graphs."""
+    """The levels so far, put together anew now and then, so that plans stay short on deep graphs; and as bit words, of which only the last levels' are made
+    anew."""
 
     def __init__(self, first: DataFrame):
         self.frames = [first]
+        self.words, self.recent = None, [first]
 
     def add(self, level: DataFrame) -> None:
         self.frames.append(level)
+        self.recent.append(level)
         if len(self.frames) > COMPACT_EVERY:
             self.frames = [cut(self.union())[0]]
 
     def union(self) -> DataFrame:
-        out = self.frames[0]
-        for f in self.frames[1:]:
-            out = out.unionByName(f)
-        return out
+        return _union(self.frames)
 
+    def mask(self) -> DataFrame:
+        """(word, bits) of all visited vertices."""
+        new = words(_union(self.recent).select("i"))
+        both = new if self.words is None else self.words.unionByName(new).groupBy("word").agg(F.expr("bit_or(bits)").alias("bits"))
+        if len(self.recent) >= COMPACT_EVERY:
+            self.words, self.recent = cut(both)[0], []
+            return self.words
+        return both
 
-def push(g: Graph, frontier: DataFrame, visited: DataFrame, merge: str, nf: int | None) -> DataFrame:
+
+def _union(frames: list[DataFrame]) -> DataFrame:
+    out = frames[0]
+    for f in frames[1:]:
+        out = out.unionByName(f)
+    return out
+
+
+def push(g: Graph, frontier: DataFrame, visited: _Visited, merge: str, nf: int | None) -> DataFrame:
     """One level by the sparse product: (i)."""
     x = frontier.select("i", F.lit(True).alias("val"))
-    if merge in ("auto", "scatter"):
+    if merge == "scatter":
         listed = gather_rows(g.edges, x, nf=nf).select(F.col("dst").alias("i"))
-        return expand_words(mask_words(words(listed), words(visited.select("i"))))
-    return multiply_bfs(g, x, merge, mask=visited.select("i"), nf=nf).select("i")
+        return expand_words(mask_words(words(listed), visited.mask()))
+    return multiply_bfs(g, x, merge, mask=visited.union().select("i"), nf=nf, lazy=True).select("i")
 
 
-def pull(g: Graph, frontier: DataFrame, visited: DataFrame) -> DataFrame:
-    """One level from the other side: unvisited vertices with an edge from the frontier. For undirected graphs a vertex's own row serves; else in-edges."""
+def pull(g: Graph, frontier: DataFrame, visited: DataFrame, nf: int | None = None) -> DataFrame:
+    """One level from the other side: unvisited vertices with an edge from the frontier. Only the rows of unvisited vertices are read further, each of which ends up once. For
+    undirected graphs a vertex's own row serves; else in-edges."""
     open_ = g.vertices.select(F.col("id").alias("i")).join(visited.select("i"), "i", "left_anti")
     if g.directed:
         rows = g.edges.select(F.col("dst").alias("i"), F.col("src").alias("p"))
     else:
         rows = g.edges.select(F.col("src").alias("i"), F.col("dst").alias("p"))
-    near = rows.join(frontier.select(F.col("i").alias("p")).hint("shuffle_hash"), "p", "left_semi")
-    return open_.join(near.select("i"), "i", "left_semi")
+    front = frontier.select(F.col("i").alias("p"))
+    front = F.broadcast(front) if nf is not None and nf <= BROADCAST_ROWS else front.hint("shuffle_hash")
+    return rows.join(open_, "i", "left_semi").join(front, "p", "left_semi").select("i").distinct()
 
 
 def dense_level(g: Graph, frontier: DataFrame, visited: DataFrame) -> DataFrame:
@@ -109,29 +127,29 @@ def bfs(g: Graph, source, max_depth: int | None = None, kernel: str = "sfm", mer
     if not early_stop and max_depth is None:
         raise ValueError("a fixed number of levels needs max_depth")
     counted = trace is not None or kernel == "auto"
-    deg = g.degrees() if counted else None
+    deg = cut(g.degrees())[0] if counted else None
     frontier, nf = count_of(start_frame(g, source))
     seen = _Visited(frontier.select("i", F.lit(0).alias("dist")))
     f = frontier.join(deg.withColumnRenamed("id", "i"), "i").agg(F.sum("deg")).first()[0] or 0 if counted else None
-    level = 0
+    level = explored = 0
     while (max_depth is None or level < max_depth) and (nf or not early_stop):
         began = time.perf_counter()
-        use, how = kernel, merge
+        use, how = kernel, choose(f, g.m() if counted else None, OR_AND) if merge == "auto" else merge
         if kernel == "auto":
             from .cost import choose_kernel
 
-            use = choose_kernel(nf, f, g.n(), g.m(), model)
-        visited = seen.union()
+            explored += f
+            use = choose_kernel(nf, f, g.n(), g.m(), model, None if g.directed else g.m() - explored)
         front = frontier
         if frontier_form == "dense":
             front = densify(frontier.withColumn("val", F.lit(True)), g.vertices, False).where("val").select("i")
         with sorter(g.spark, how):
             if use == "spmv":
-                new = dense_level(g, front, visited)
+                new = dense_level(g, front, seen.union())
             elif use == "pull":
-                new = pull(g, front, visited)
+                new = pull(g, front, seen.union(), nf)
             elif use == "sfm":
-                new = push(g, front, visited, how, nf)
+                new = push(g, front, seen, how, nf)
             else:
                 raise ValueError(f"unknown kernel {use}")
             counters = {"n": F.count(F.lit(1))}
@@ -167,7 +185,7 @@ def bfs_many(g: Graph, sources: DataFrame | list[int], max_depth: int | None = N
 def bfs_direction_switch(g: Graph, source, alpha: float | None = 6, beta: float = 24, idempotent: bool = True, max_depth: int | None = None, trace: Trace | None = None) -> DataFrame:
     """Baseline: pushes from the frontier, pulls from the unvisited side while the frontier's edges outweigh the unexplored ones / alpha, and goes back when the
     frontier is smaller than n / beta. An idempotent frontier may hold a vertex more than once; distances don't change. alpha=None: push only."""
-    deg = g.degrees().withColumnRenamed("id", "i")
+    deg, _ = cut(g.degrees().withColumnRenamed("id", "i"))
     front, got = cut(start_frame(g, source).join(deg, "i", "left"), n=F.count(F.lit(1)), f=F.sum("deg"))
     nf, f, unexplored = int(got["n"] or 0), int(got["f"] or 0), g.m()
     seen = _Visited(front.select("i", F.lit(0).alias("dist")))
@@ -179,7 +197,7 @@ def bfs_direction_switch(g: Graph, source, alpha: float | None = 6, beta: float
             pulling = (nf >= g.n() / beta) if pulling else f * alpha > unexplored
         visited = seen.union()
         if pulling:
-            new = pull(g, front.select("i"), visited)
+            new = pull(g, front.select("i"), visited, nf)
         else:
             new = gather_rows(g.edges, front.select("i", F.lit(True).alias("val")), nf=nf).select(F.col("dst").alias("i")).join(visited.select("i"), "i", "left_anti")
             if not idempotent:
@@ -205,13 +223,16 @@ def bfs_fused(g: Graph, source, max_depth: int | None = None, unroll: int = 2) -
     level = 0
     while n and (max_depth is None or level < max_depth):
         steps = unroll if max_depth is None else min(unroll, max_depth - level)
-        visited, now, parts = seen.union().select("i"), front.select("i"), None
+        visited, now, parts, held = seen.union().select("i"), front.select("i"), None, []
         for s in range(1, steps + 1):
-            now = edges.join(F.broadcast(now) if s == 1 and n <= 500_000 else now, "i").select(F.col("dst").alias("i")).distinct().join(visited, "i", "left_anti")
+            now = edges.join(F.broadcast(now) if s == 1 and n <= BROADCAST_ROWS else now, "i").select(F.col("dst").alias("i")).distinct().join(visited, "i", "left_anti").persist()
+            held.append(now)  # read by the next level, by its mask and by the result
             part = now.withColumn("dist", F.lit(level + s))
             parts = part if parts is None else parts.unionByName(part)
             visited = visited.unionByName(now)
         new, got = cut(parts, n=F.count(F.when(F.col("dist") == level + steps, 1)))
+        for h in held:
+            h.unpersist()
         level += steps
         n = int(got["n"] or 0)
         front = new.where(F.col("dist") == level).select("i")
@@ -246,16 +267,20 @@ def bfs_parents(g: Graph, source, max_depth: int | None = None) -> DataFrame:
 def components(g: Graph) -> DataFrame:
     """(v, component): the least id reachable, by least neighbours and pointer jumping on a shrinking graph. Logarithmic rounds, long paths included."""
     e, n = count_of(g.edges.select(F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")).where("a < b").distinct())
-    label = g.vertices.select(F.col("id").alias("v"), F.col("id").alias("c"))
+    label, _ = cut(g.vertices.select(F.col("id").alias("v"), F.col("id").alias("c")))
     while n:
         down = e.groupBy(F.col("b").alias("x")).agg(F.min("a").alias("p"))
         root = e.select(F.col("a").alias("x")).distinct().withColumn("p", F.col("x"))
+        old = [e, label]
         step, _ = cut(down.unionByName(root).groupBy("x").agg(F.min("p").alias("p")))
         for _ in range(2):
+            old.append(step)
             step, _ = cut(step.join(step.select(F.col("x").alias("p"), F.col("p").alias("q")), "p").select("x", F.col("q").alias("p")))
+        old.append(step)
         label, _ = cut(label.join(step.select(F.col("x").alias("c"), "p"), "c", "left").select("v", F.coalesce("p", "c").alias("c")))
         pa, pb = (step.select(F.col("x").alias(k), F.col("p").alias(f"p{k}")) for k in "ab")
         e, n = count_of(e.join(pa, "a").join(pb, "b").where("pa <> pb").select(F.least("pa", "pb").alias("a"), F.greatest("pa", "pb").alias("b")).distinct())
+        drop(*old)
     return label.select("v", F.col("c").alias("component"))
 
 

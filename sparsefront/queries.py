@@ -2,9 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -13,7 +10,7 @@ from .functions import udf
 from .functions.semiring import MAX_MIN, MIN_PLUS, OR_AND, PLUS_PAIR, PLUS_TIMES
 from .operators import gather, layout, merge, multiply, vector
 from .plans import cost, paths, primitives, traverse
-from .session import cut
+from .session import cut, scratch
 from .sources import files, generate, graph, views
 from .streaming import edges as stream
 
@@ -510,6 +507,36 @@ def op_date_slots(spark, sf_dir):
     return views.table(spark, sf_dir, "events").groupBy(F.floor(F.unix_millis(F.col("ts").cast("timestamp")) / 600000).alias("slot")).agg(F.count("*").alias("n"))
 
 
+@query("op_agg_sort", "select user_id, max(event_type) as last_type, min(props) as least from events group by 1")
+def op_agg_sort(spark, sf_dir):
+    """Strings can't be updated in place in a hash map, so this is a sorted aggregation."""
+    return views.table(spark, sf_dir, "events").groupBy("user_id").agg(F.max("event_type").alias("last_type"), F.min("props").alias("least"))
+
+
+@step("op_bit_or_words", "select (dst >> 6)::bigint as word, bit_or(case when dst & 63 = 63 then -9223372036854775808 else 1::bigint << (dst & 63)::int end)::bigint as bits from e group by 1")
+def _(g):
+    return vector.words(g.edges, "dst")
+
+
+@query("op_window_range_frame", "select event_id, count(*) over (partition by user_id order by epoch_us(ts) // 1000 range between 3600000 preceding and current row) as k from events")
+def op_window_range_frame(spark, sf_dir):
+    by = Window.partitionBy("user_id").orderBy(F.unix_millis(F.col("ts").cast("timestamp"))).rangeBetween(-3_600_000, 0)
+    return views.table(spark, sf_dir, "events").select("event_id", F.count("*").over(by).alias("k"))
+
+
+@step("op_window_lag_heads", "select src, dst, lag(src) over (partition by src & 1023 order by src, dst) is distinct from src as head from e")
+def _(g):
+    by = Window.partitionBy(F.col("src").bitwiseAND(1023)).orderBy("src", "dst")
+    return g.edges.select("src", "dst", (~F.lag("src").over(by).eqNullSafe(F.col("src"))).alias("head"))
+
+
+@step("op_array_adjacency", "select src, count(*) as deg, min(dst) as first, max(dst) as last, sum(w)::bigint as weight from e group by 1")
+def _(g):
+    a = layout.to_adjacency(g)
+    total = F.aggregate("nbrs", F.lit(0).cast("long"), lambda t, x: t + x["w"])
+    return a.select("src", F.size("nbrs").cast("long").alias("deg"), F.array_min("nbrs.dst").alias("first"), F.array_max("nbrs.dst").alias("last"), total.alias("weight"))
+
+
 @query("op_json_props", "select event_id, json_valid(props) as ok from events")
 def op_json_props(spark, sf_dir):
     return views.table(spark, sf_dir, "events").select("event_id", F.expr("try_parse_json(props) is not null").alias("ok"))
@@ -517,27 +544,22 @@ def op_json_props(spark, sf_dir):
 
 @step("op_map_degree", "select count(*) as n, sum(k)::bigint as total from (select count(*) as k from e group by src)")
 def _(g):
-    m = g.degrees().groupBy((F.col("id") % 16).alias("b")).agg(F.map_from_entries(F.collect_list(F.struct("id", "deg"))).alias("m"))
+    m = g.degrees().groupBy(F.shiftright("id", 10).alias("b")).agg(F.map_from_entries(F.collect_list(F.struct("id", "deg"))).alias("m"))
     return m.select(F.explode(F.map_values("m")).alias("k")).agg(F.count("*").alias("n"), F.sum("k").alias("total"))
 
 
-def _scratch(spark: SparkSession) -> str:
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or tempfile.mkdtemp()
-    return f"{base}/{uuid.uuid4().hex}"
-
-
 for _k in ("csv", "json", "orc", "parquet", "coordinate"):
 
     @step(f"op_{_k}_roundtrip", "select src, dst, w from e")
     def _(g, k=_k):
-        path = _scratch(g.spark)
+        path = scratch(g.spark)
         files.write_edges(g.edges, path, k)
         return files.read_edges(g.spark, path, k)
 
 
 @step("op_banded_gather", "select e.dst, e.src from e where e.src < 4096")
 def _(g):
-    path = _scratch(g.spark)
+    path = scratch(g.spark)
     files.write_banded(g.edges, path, 4096)
     x = g.vertices.where("id < 4096").select(F.col("id").alias("i"), F.lit(True).alias("val"))
     return gather.gather_rows(files.read_banded(g.spark, path), x, bands=[0])
@@ -545,29 +567,49 @@ def _(g):
 
 @step("op_banded_gather_all", "select dst, src from e")
 def _(g):
-    path = _scratch(g.spark)
+    path = scratch(g.spark)
     files.write_banded(g.edges, path, 4096)
     return gather.gather_rows(files.read_banded(g.spark, path), g.vertices.select(F.col("id").alias("i"), F.lit(True).alias("val")))
 
 
 def _events(spark, sf_dir):
-    """The events as a stream of one file (or folder) of the given table."""
-    path = f"{sf_dir}/events.parquet"
-    s = spark.readStream.schema(spark.read.parquet(path).schema).parquet(path)
-    return s.withColumn("ts", F.col("ts").cast("timestamp"))
+    """The events as a stream of the given table."""
+    return stream.event_stream(spark, f"{sf_dir}/events.parquet", 100)
 
 
 def streamed(name: str, oracle: str, mode: str = "complete"):
     def keep(f):
-        def go(spark, sf_dir):
-            return stream.run_once(f(_events(spark, sf_dir)), f"s{uuid.uuid4().hex}", mode)
-
-        query(name, oracle)(go)
+        query(name, oracle)(lambda spark, sf_dir: stream.run_once(f(_events(spark, sf_dir)), mode))
         return f
 
     return keep
 
 
+@streamed("op_stream_session", """select min(t) as started, max(t) + 1800000 as ended, user_id, count(*) as n from (select user_id, t, sum(h) over (partition by user_id order by t, event_id) as s from
+    (select user_id, event_id, epoch_us(ts) // 1000 as t, case when epoch_us(ts) - lag(epoch_us(ts)) over (partition by user_id order by ts, event_id) < 1800000000 then 0 else 1 end as h from events)) group by user_id, s""")
+def _(e):
+    return stream.sessions(e).select(F.unix_millis("start").alias("started"), F.unix_millis("end").alias("ended"), "user_id", "n")
+
+
+@streamed("op_stream_join", "select a.user_id, a.event_id as src, b.event_id as dst from events a join events b on a.user_id = b.user_id and a.event_type = 'click' and b.event_type = 'purchase' and b.ts >= a.ts and b.ts <= a.ts + interval '1' hour", "append")
+def _(e):
+    return stream.follow_ups(e, "click", "purchase")
+
+
+_USER_TYPE = """with recursive t as (select distinct event_type, hash from (select event_type, row_number() over (order by event_type) as hash from (select distinct event_type from events))),
+    p as (select user_id * 16 as a, hash * 16 + 1 as b from events join t using (event_type)), e as (select a as src, b as dst from p union select b, a from p),
+    b(x, d) as (select 0::bigint, 0 union select e.dst, d + 1 from b join e on e.src = b.x where d < 6) select x as v, cast(min(d) as integer) as dist from b group by 1"""
+
+
+@query("op_stream_relax", _USER_TYPE)
+def op_stream_relax(spark, sf_dir):
+    """Distances from user 0 in the graph of users and event types, kept while the events arrive."""
+    types = views.table(spark, sf_dir, "events").select("event_type").distinct().withColumn("hash", F.row_number().over(Window.orderBy("event_type")))
+    e = _events(spark, sf_dir).join(F.broadcast(types), "event_type").select((F.col("user_id") * 16).alias("src"), (F.col("hash") * 16 + 1).cast("long").alias("dst"))
+    out = scratch(spark)
+    return stream.snapshot(spark, out, stream.relax_stream(e, 0, out, f"{out}-state"))
+
+
 @streamed("op_stream_tumbling", "select epoch_ms(ts) // 600000 as slot, user_id, count(*) as n from events group by 1, 2")
 def _(e):
     return stream.tumbling(e).select((F.unix_millis("start") / 600000).cast("long").alias("slot"), "user_id", "n")
@@ -594,7 +636,7 @@ def _(e):
 
 
 def _static_join(spark, sf_dir, ids):
-    return stream.run_once(stream.with_vertices(_events(spark, sf_dir), ids).select("event_id", "user_id"), f"s{uuid.uuid4().hex}", "append")
+    return stream.run_once(stream.with_vertices(_events(spark, sf_dir), ids).select("event_id", "user_id"))
 
 
 @query("op_stream_static_join", "select event_id, user_id from events where user_id % 3 = 0")

@@ -6,22 +6,33 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..sources.graph import Graph
+from ..session import cut, scratch
 
-EVENTS = "event_id long, user_id long, ts timestamp, event_type string, value double, props string"
 
+def event_stream(spark: SparkSession, path: str, files_at_once: int = 1) -> DataFrame:
+    """Parquet files of a folder, or one file, a few at a time."""
+    schema = spark.read.parquet(path).schema
+    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    r = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_at_once)
+    if at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getFileStatus(at).isFile():  # a stream's source is a folder
+        r, path = r.option("pathGlobFilter", at.getName()), at.getParent().toString()
+    return r.parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
 
-def event_stream(spark: SparkSession, folder: str, files_at_once: int = 1) -> DataFrame:
-    """Parquet files of a folder, a few at a time."""
-    return spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", files_at_once).parquet(folder)
 
+def run_once(stream: DataFrame, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
+    """Everything that is there, into Parquet in the shared folder: a table for each micro-batch, overwritten if it is repeated; in complete mode the last one counts."""
+    spark = stream.sparkSession
+    out, done = scratch(spark), []
 
-def run_once(stream: DataFrame, name: str, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
-    """Everything that is there, into a table in memory: for small results and tests."""
-    w = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True)
-    q = (w.option("checkpointLocation", checkpoint) if checkpoint else w).start()
+    def each(batch: DataFrame, n: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{out}/batch-{n}")
+        done.append(f"{out}/batch-{n}")
+
+    q = stream.writeStream.foreachBatch(each).outputMode(mode).option("checkpointLocation", checkpoint or f"{out}-state").trigger(availableNow=True).start()
     q.awaitTermination()
-    return stream.sparkSession.table(name)
+    if not done:
+        return spark.createDataFrame([], stream.schema)
+    return spark.read.schema(stream.schema).parquet(*(done[-1:] if mode == "complete" else sorted(set(done))))
 
 
 def tumbling(events: DataFrame, width: str = "10 minutes", late: str = "10 minutes") -> DataFrame:
@@ -72,11 +83,12 @@ def last_seen(events: DataFrame) -> DataFrame:
     return events.groupBy("user_id").applyInPandasWithState(step, "user_id long, src long, dst long", "last long", "append", "NoTimeout")
 
 
-def relax_stream(edges: DataFrame, start: int, out: str, checkpoint: str) -> None:
+def relax_stream(edges: DataFrame, start: int, out: str, checkpoint: str) -> int:
     """Distances kept under a growing undirected edge set: each micro-batch adds its edges and relaxes outwards from them alone.
 
-    Tables under ``out``: edges/batch=n and dist/batch=n. A batch reads what the batch before it wrote and overwrites its own, so a repeated batch gives the same.
+    Tables under ``out``: edges/batch=n and dist/batch=n. A batch reads what the batch before it wrote and overwrites its own, so a repeated batch gives the same. Returns how many batches there are.
     """
+    done = set()
 
     def each(batch: DataFrame, n: int) -> None:
         spark = batch.sparkSession
@@ -90,14 +102,18 @@ def relax_stream(edges: DataFrame, start: int, out: str, checkpoint: str) -> Non
         front = dist.join(new.select(F.col("src").alias("v")).distinct(), "v")
         while not front.isEmpty():
             cand = e.join(front.withColumnRenamed("v", "src"), "src").groupBy(F.col("dst").alias("v")).agg((F.min("dist") + 1).alias("c"))
-            front = cand.join(dist, "v", "left").where("dist is null or c < dist").select("v", F.col("c").cast("int").alias("dist")).checkpoint()
-            dist = dist.unionByName(front).groupBy("v").agg(F.min("dist").cast("int").alias("dist")).checkpoint()
+            front = cand.join(dist, "v", "left").where("dist is null or c < dist").select("v", F.col("c").cast("int").alias("dist"))
+            front, _ = cut(front)
+            dist = dist.unionByName(front).groupBy("v").agg(F.min("dist").cast("int").alias("dist"))
+            dist, _ = cut(dist)
         dist.write.mode("overwrite").parquet(f"{out}/dist/batch={n}")
+        done.add(n)
 
     q = edges.writeStream.foreachBatch(each).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     q.awaitTermination()
+    return max(done, default=-1) + 1
 
 
-def snapshot(spark: SparkSession, out: str, batches: int) -> tuple[Graph | None, DataFrame]:
+def snapshot(spark: SparkSession, out: str, batches: int) -> DataFrame:
     """The distances after the last batch."""
-    return None, spark.read.schema("v long, dist int").parquet(f"{out}/dist/batch={batches - 1}")
+    return spark.read.schema("v long, dist int").parquet(f"{out}/dist/batch={batches - 1}")

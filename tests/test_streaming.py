@@ -21,7 +21,7 @@ def test_growing_distances(spark, folder, tmp_path):
     path, e = folder
     s = stream.event_stream(spark, path).select((F.col("user_id") % 40).alias("src"), (F.col("event_id") % 40).alias("dst"))
     stream.relax_stream(s, 0, str(tmp_path / "o"), str(tmp_path / "c"))
-    got = {r.v: r.dist for r in stream.snapshot(spark, str(tmp_path / "o"), 5)[1].collect()}
+    got = {r.v: r.dist for r in stream.snapshot(spark, str(tmp_path / "o"), 5).collect()}
     adj = {}
     for r in e.select((F.col("user_id") % 40).alias("a"), (F.col("event_id") % 40).alias("b")).collect():
         adj.setdefault(r.a, set()).add(r.b)
@@ -34,9 +34,9 @@ def test_growing_distances(spark, folder, tmp_path):
 
 def test_sessions_and_follow_ups(spark, folder):
     path, e = folder
-    got = stream.run_once(stream.sessions(stream.event_stream(spark, path, 100)), "sess", "append")
+    got = stream.run_once(stream.sessions(stream.event_stream(spark, path, 100)), "append")
     assert got.agg(F.sum("n")).first()[0] <= e.count()
-    pairs = stream.run_once(stream.follow_ups(stream.event_stream(spark, path, 100), "click", "purchase"), "pairs")
+    pairs = stream.run_once(stream.follow_ups(stream.event_stream(spark, path, 100), "click", "purchase"))
     a, b = e.where("event_type = 'click'").alias("a"), e.where("event_type = 'purchase'").alias("b")
     want = a.join(b, (F.col("a.user_id") == F.col("b.user_id")) & (F.col("b.ts") >= F.col("a.ts")) & (F.col("b.ts") <= F.col("a.ts") + F.expr("interval 1 hour")))
     assert pairs.count() == want.count()
