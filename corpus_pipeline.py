@@ -19,9 +19,8 @@ from sparsefront.llm.quality import THRESHOLD, score_rows, train
 def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the classifier scores below its threshold go."""
     score = free_name(docs, "_quality")
-    with Scratch(spark) as s:  # written here, so that batches stay small in the workers' memory
-        model = train(spark, docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
-        return s.save(score_rows(spark, docs, model, score_col=score).where(F.col(score) >= THRESHOLD).drop(score), keep=True)
+    model = train(spark, docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    return score_rows(spark, docs, model, score_col=score).where(F.col(score) >= THRESHOLD).drop(score)
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
