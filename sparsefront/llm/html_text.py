@@ -1,7 +1,7 @@
 """Operator 5: main text of web pages by a tree-structured graphical model.
 
 A page is read into a tree of block elements whose leaves are runs of text. Each node is content or not; a node's own potential comes from its tag, from words in its
-class, id and role, and from measures of its text, and a parent-child potential from the kind of the child. Sum-product messages, one sweep up the tree and one down, give
+class, id and role (and in those of the elements around it), and from measures of its text, and a parent-child potential from the kind of the child. Sum-product messages, one sweep up the tree and one down, give
 every node's marginal and, for training, the gradient of the log-likelihood of labelled pages. A leaf is kept where its marginal of being content is a half or more.
 
 The tables hold no labelled pages, so the model is trained on ``labelled_pages``: a few hundred pages written by rule, with menus, headers, footers, sidebars, notices,
@@ -11,7 +11,8 @@ shuffle.
 Text: scripts, styles, comments, templates, titles and the head are no text; what noscript, svg, math, iframe and object hold is judged like any other. Character references are decoded, white space inside a block becomes one space, blocks are joined by an
 empty line, in page order. Nothing else is dropped or cut.
 
-Odd input: null, empty and text-free pages give an empty string; unclosed and stray tags are closed or ignored as browsers do, near enough; a tag cut off by the end of the page is dropped; repeated rows are
+Odd input: null, empty and text-free pages give an empty string; unclosed and stray tags are closed or ignored as browsers do, near enough; elements nested more than ``DEEPEST`` deep hang on the one at that depth; a tag cut off by the end of the page is dropped;
+reading takes time in proportion to the page, whatever it holds; repeated rows are
 each returned; other columns are ignored.
 """
 
@@ -28,7 +29,10 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .common import ship
 
-TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*?)/?>|<[!?][^>]*>|<[/a-zA-Z!?][^<>]*\Z", re.S)
+NAME = re.compile(r"[a-zA-Z][^\s/>]*")
+NEXT = re.compile(r">|=\s*([\"'])")
+TEMPLATE = re.compile(r"<(/?)template(?:\s[^>]*)?>", re.I)
+DEEPEST = 512  # elements nested deeper hang on the one at this depth, as in browsers
 NAMES = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))", re.I)
 RAW = {"script", "style", "template", "title", "head"}
 NEVER_ENDS = {"script", "style", "title"}  # without a closing tag, they hold the rest of the page
@@ -55,21 +59,104 @@ HINTS = [
     r"meta\b|tags?\b|byline|author-?box|bio",
 ]
 HINT = [re.compile(h, re.I) for h in HINTS]
-N_UNARY = (OTHER + 1) + 2 * len(HINTS) + 12
+N_UNARY = (OTHER + 1) + 3 * len(HINTS) + 12
 
 
-def _raw_end(source: str, tag: str, at: int) -> int | None:
-    """Where the text after an opening tag at last ends, past its closing tag. Templates may hold templates."""
-    if tag == "head":
-        stop = re.compile(r"</head\s*>|(?=<body)", re.I).search(source, at)
-        return stop.end() if stop else None
-    open_ = 1
-    for stop in re.compile(rf"<(/?){tag}(?:\s[^>]*)?>", re.I).finditer(source, at):
-        if tag == "template" or stop[1]:
-            open_ += -1 if stop[1] else 1
-        if not open_:
-            return stop.end()
-    return None
+class Scanner:
+    """The tokens of a page in one pass: (text before the tag, '/' or '', tag, attributes, does the tag close itself). Every search starts where the last one ended, and one that
+    found nothing is not made again, so the time is in proportion to the page whatever it holds."""
+
+    def __init__(self, source: str):
+        self.source, self.at = source, 0
+        self.last = source.rfind(">")
+        self.gone: set[str] = set()  # what does not occur from here on
+        self.pairs: dict[int, int] | None = None
+
+    def find(self, what: str, at: int) -> int:
+        if what in self.gone:
+            return -1
+        k = self.source.find(what, at)
+        if k < 0:
+            self.gone.add(what)
+        return k
+
+    def tag_end(self, at: int) -> int:
+        """Where the tag's closing angle stands; quotes after an equals sign hide it, unless they never close."""
+        while m := NEXT.search(self.source, at):
+            if m[1] is None:
+                return m.start()
+            k = self.find(m[1], m.end())
+            if k < 0:
+                return self.source.find(">", m.end())
+            at = k + 1
+            if at > self.last:
+                return -1
+        return -1
+
+    def raw_end(self, tag: str) -> int | None:
+        """Where the text after an opening tag at last ends, past its closing tag. Templates may hold templates."""
+        if tag in self.gone:
+            return None
+        if tag == "template":
+            if self.pairs is None:
+                self.pairs, open_ = {}, []
+                for m in TEMPLATE.finditer(self.source, self.at):
+                    if not m[1]:
+                        open_.append(m.end())
+                    elif open_:
+                        self.pairs[open_.pop()] = m.end()
+                    else:
+                        self.pairs[self.at] = m.end()
+            return self.pairs.get(self.at)
+        stop = (re.compile(r"</head\s*>|(?=<body)", re.I) if tag == "head" else re.compile(rf"</{tag}(?:\s[^>]*)?>", re.I)).search(self.source, self.at)
+        if stop is None:
+            self.gone.add(tag)
+            return None
+        return stop.end()
+
+    def __iter__(self):
+        source, size, begin = self.source, len(self.source), 0
+        look = 0
+        while True:
+            k = source.find("<", look)
+            if k < 0:
+                break
+            mark = source[k + 1 : k + 2]
+            if source.startswith("<!--", k):
+                end = self.find("-->", k + 4)
+                yield source[begin:k], None, "", "", False
+                begin = look = end + 3 if end >= 0 else size
+                continue
+            slash = mark == "/"
+            m = NAME.match(source, k + 1 + slash) if k < self.last else None
+            if m is None:
+                if mark and mark in "!?/" and (slash or k < self.last):  # a declaration, or what browsers take for a comment
+                    end = source.find(">", k) if k < self.last else -1
+                    if end >= 0:
+                        yield source[begin:k], None, "", "", False
+                        begin = look = end + 1
+                        continue
+                if k > self.last and mark and (mark in "!?/" or mark.isalpha()) and self.find("<", k + 1) < 0:
+                    yield source[begin:k], None, "", "", False  # cut off by the end of the page
+                    begin = size
+                    break
+                look = k + 1
+                continue
+            end = self.tag_end(m.end())
+            if end < 0:
+                look = k + 1
+                if self.last < look:
+                    continue
+                end = source.find(">", m.end())
+                if end < 0:
+                    continue
+            attributes = source[m.end() : end]
+            text, begin = source[begin:k], end + 1
+            self.at = begin
+            yield text, "/" if slash else "", m[0].lower(), attributes, attributes.endswith("/")
+            begin = look = self.at
+        if begin < size:
+            yield source[begin:], None, "", "", False
 
 
 class Page:
@@ -79,18 +166,17 @@ class Page:
 
     def __init__(self, source: str):
         self.parent, self.kind, self.text, self.leaf, self.depth = [], [], [], [], []
-        tags, hints, links, words = [], [], [], []
+        hints, links, words = [], [], []
         stack: list[tuple[str, int]] = []  # tag, node (or that of the nearest block)
+        where: dict[str, list[int]] = {}  # the places of each open tag in the stack
         held: list[str] = []
         linked = 0
-        in_link = 0
 
-        def node(kind, tag, found):
-            parent = next((n for _, n in reversed(stack)), -1)
+        def node(kind, found):
+            parent = stack[-1][1] if stack else -1
             self.parent.append(parent)
             self.kind.append(kind)
             self.depth.append(self.depth[parent] + 1 if parent >= 0 else 0)
-            tags.append(tag)
             hints.append(found)
             self.text.append("")
             links.append(0)
@@ -103,47 +189,48 @@ class Page:
                 text = " ".join(html.unescape("".join(held)).split())
                 held.clear()
                 if text:
-                    i = node(LEAF, "", ())
+                    i = node(LEAF, ())
                     self.text[i] = text
                     self.leaf.append(i)
                     words[i] = text.count(" ") + 1
                     links[i] = min(words[i], linked)
             linked = 0
 
-        stack.append(("html", node(KIND["html"], "html", ())))
-        at, end = 0, len(source)
-        while at < end:
-            m = TOKEN.search(source, at)
-            here = source[at : m.start()] if m else source[at:]
+        def opened(tag, at):
+            where.setdefault(tag, []).append(len(stack))
+            stack.append((tag, at))
+
+        def closed(k):
+            while len(stack) > k:
+                where[stack.pop()[0]].pop()
+
+        def top(tags):
+            return max((where[t][-1] for t in tags if where.get(t)), default=0)
+
+        opened("html", node(KIND["html"], ()))
+        scanner = Scanner(source)
+        for here, end, tag, attributes, itself in scanner:
             if here:
                 held.append(here)
-                if in_link:
+                if where.get("a"):
                     linked += len(here.split())
-            if not m:
-                break
-            at = m.end()
-            tag = m[2]
-            if tag is None:
+            if end is None:
                 continue
-            tag = tag.lower()
-            if m[1]:
-                if tag == "a":
-                    in_link = max(0, in_link - 1)
-                for k in range(len(stack) - 1, 0, -1):
-                    if stack[k][0] == tag:
-                        if any(t in BLOCK for t, _ in stack[k:]):
-                            flush()
-                        if any(t == "a" for t, _ in stack[k:]):
-                            in_link = 0
-                        del stack[k:]
-                        break
-                else:
-                    if tag in BLOCK:
+            if end:
+                k = top((tag,))
+                if k:
+                    if any(t in BLOCK for t, _ in stack[k:]):
                         flush()
+                    closed(k)
+                elif tag in BLOCK:
+                    flush()
                 continue
-            if tag in RAW and not m[0].endswith("/>"):
-                stop = _raw_end(source, tag, at)
-                at = stop if stop is not None else (end if tag in NEVER_ENDS else at)
+            if tag in RAW and not itself:
+                stop = scanner.raw_end(tag)
+                if stop is not None:
+                    scanner.at = stop
+                elif tag in NEVER_ENDS:
+                    scanner.at = len(source)
                 held.append(" ")
                 continue
             if tag in VOID:
@@ -156,29 +243,24 @@ class Page:
                 flush()
                 continue
             if tag not in BLOCK:
-                if m[0].endswith("/>") and any(t in ("svg", "math") for t, _ in stack):
-                    continue
-                if tag == "a":
-                    in_link += 1
-                stack.append((tag, stack[-1][1]))
+                if not (itself and (where.get("svg") or where.get("math"))):
+                    opened(tag, stack[-1][1])
                 continue
             flush()
             if tag in CLOSES_P:
-                k = next((k for k in range(len(stack) - 1, 0, -1) if stack[k][0] == "p" or stack[k][0] in ("button", "td", "th", "table")), 0)
+                k = top(("p", "button", "td", "th", "table"))
                 if k and stack[k][0] == "p":
-                    del stack[k:]
+                    closed(k)
             if tag in SELF:
-                for k in range(len(stack) - 1, 0, -1):
-                    if stack[k][0] in STOPS[tag]:
-                        break
-                    if stack[k][0] in SELF[tag]:
-                        del stack[k:]
-                        break
-            names = " ".join(x for g in NAMES.findall(m[3]) for x in g if x) if m[3] else ""
+                k = top(SELF[tag])
+                if k > top(STOPS[tag]):
+                    closed(k)
+            if self.depth[stack[-1][1]] >= DEEPEST:
+                opened(tag, stack[-1][1])
+                continue
+            names = " ".join(x for g in NAMES.findall(attributes) for x in g if x) if attributes else ""
             found = tuple(i for i, h in enumerate(HINT) if h.search(names)) if names else ()
-            if not any(t == "a" for t, _ in stack):
-                in_link = 0
-            stack.append((tag, node(KIND.get(tag, OTHER), tag, found)))
+            opened(tag, node(KIND.get(tag, OTHER), found))
         flush()
         self._features(hints, links, words)
 
@@ -188,20 +270,25 @@ class Page:
         kind = np.array(self.kind)
         x[np.arange(n), kind] = 1
         h0 = OTHER + 1
-        under = [frozenset()] * n
+        above = [0] * n  # the hints of all elements around a node, as bits
         for i in range(n):
             p = self.parent[i]
-            under[i] = (under[p] if p >= 0 else frozenset()) | frozenset(hints[i])
+            if p >= 0:
+                above[i] = above[p]
             for h in hints[i]:
                 x[i, h0 + h] = 1
+                above[i] |= 1 << h
             if self.kind[i] == LEAF:
                 for h in hints[p]:
                     x[i, h0 + len(HINTS) + h] = 1
+                if above[i]:
+                    for h in range(len(HINTS)):
+                        x[i, h0 + 2 * len(HINTS) + h] = above[i] >> h & 1
         total, link = np.array(words, np.float64), np.array(links, np.float64)
         for i in range(n - 1, 0, -1):
             total[self.parent[i]] += total[i]
             link[self.parent[i]] += link[i]
-        c = h0 + 2 * len(HINTS)
+        c = h0 + 3 * len(HINTS)
         leaf = kind == LEAF
         x[:, c] = np.log1p(total) / 4 * ~leaf
         x[:, c + 1] = np.log1p(total) / 4 * leaf
@@ -289,7 +376,7 @@ def fit(pages: list[tuple[Page, np.ndarray]], steps: int = 120, rate: float = 0.
     return model
 
 
-def labelled_pages(n: int = 260, seed: int = 11) -> list[tuple[str, set[str]]]:
+def labelled_pages(n: int = 400, seed: int = 11) -> list[tuple[str, set[str]]]:
     """Pages written by rule, and the block texts of each that are content."""
     r = random.Random(seed)
     syllable = "an be co de en fi ge ho in ja ke lo ma ne on pa que ri so ti un ver wa xi yo zu é ß ñ ing tion ment".split()
@@ -334,6 +421,10 @@ def labelled_pages(n: int = 260, seed: int = 11) -> list[tuple[str, set[str]]]:
             parts.append(f"<header>{head}</header>" if r.random() < 0.2 else head)
             if r.random() < 0.3:
                 parts.append(f"<p><b>{title}<br>")
+            if r.random() < 0.15:  # an article of short lines, some of them again and again
+                lines = [r.choice([phrase(1, 3), phrase(1, 3) + ".", phrase(4, 16), prose(1, 1)]) for _ in range(r.randint(1, 4))]
+                tag = r.choice(["p", "p", "p", "li", "div"])
+                parts += [f"<{tag}>{keep(r.choice(lines))}</{tag}>" for _ in range(r.randint(4, 24))]
             for _ in range(r.choice([0, 1, 2, 3, 5, 8, 12])):
                 u = r.random()
                 if u < 0.72:
@@ -374,7 +465,7 @@ def labelled_pages(n: int = 260, seed: int = 11) -> list[tuple[str, set[str]]]:
         if r.random() < 0.4:
             after.append(named(r.choice(["aside", "aside", "div"]), ["sidebar", "side", "related", "widget"], r.choice([links(5), f"<h3>{phrase(1, 3)}</h3>" + links(4), f"<h3>{phrase(1, 3)}</h3><p>{prose(1, 3)}</p>", prose(1, 2)]), 0.0))
         if r.random() < 0.35:
-            after.append(named(r.choice(["section", "div", "ol"]), ["comments", "comment-list", "discussion", "replies"], "".join(r.choice([f"<div class='comment'><b>{word()}</b><p>{prose(1, 4)}</p></div>", f"<p>{prose(1, 3)}</p>", f"<li class='comment'>{prose(1, 3)}</li>"]) for _ in range(r.randint(1, 5))), 0))
+            after.append(named(r.choice(["section", "div", "ol"]), ["comments", "comment-list", "discussion", "replies"], r.choice(["", f"<h{r.randint(2, 4)}>{phrase(1, 3)}</h2>"]) + "".join(r.choice([f"<div class='comment'><b>{word()}</b><p>{prose(1, 4)}</p></div>", f"<p>{prose(1, 3)}</p>", f"<li class='comment'>{prose(1, 3)}</li>"]) for _ in range(r.randint(1, 5))), 0))
         if r.random() < 0.3:
             after.append(f"<form action='/s'><label>{phrase(1, 3)}</label><input name='q'>" + (f"<p>{prose(1, 1)}</p>" if r.random() < 0.4 else "") + f"<textarea>{phrase(0, 4)}</textarea><button>{phrase(1, 2)}</button></form>")
         if r.random() < 0.3:
