@@ -6,16 +6,18 @@ a radius that shrinks from level to level. For a pair of nodes with centres c an
 c.d + r|d| + s|c| + rs, so the pair is pruned when that is below the worst k-th score of the query node's queries.
 
 First every block of queries meets one block of its own pivot, which gives each query a first k-th score. Then pairs of blocks are listed where the bound
-of the whole blocks (by pivot, then by block) reaches the worst first score of the query block, and the trees of each listed pair are walked together.
-Every query keeps k results for each pair it meets; a window keeps the best k of all. Candidates are never cut: the result is exact.
+of the whole blocks (by pivot, then by block) reaches the worst first score of the query block. The pairs are dealt into cells of a few query blocks by more data blocks, to which each tree
+travels once. In a cell a query block meets its data blocks in the order of their bounds; the scores found so far raise the floor for the next, and blocks below it are not walked.
+Every query keeps k results for a cell; a window keeps the best k of all. Candidates are never cut: the result is exact.
 
-Odd input: null or empty vectors, and vectors with null or non-finite components, take no part; neither do rows without vec_id. Rows of one vec_id count once. Vectors of
+Odd input: null or empty vectors, and vectors with null or non-finite components, take no part; neither do rows without vec_id. Rows of one vec_id count once, as the shortest and least vector. Vectors of
 different lengths are not compared. Ties go to the smaller vec_id. Other columns are ignored.
 """
 
 from __future__ import annotations
 
 import io
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -29,6 +31,7 @@ from .vectors import bounds, matrix, runs, valid_rows
 LEAF = 24
 BLOCK, QUERIES = 1024, 256
 SAMPLE, PIVOTS = 4096, 128
+CELL = (4, 16)  # blocks of queries and of data that a task holds together, about
 
 
 class Tree:
@@ -113,11 +116,27 @@ class Tree:
         return cls(**arrays)
 
 
-def dual_search(q: Tree, d: Tree, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """For each query of q, its best k of d that may be among its best k of all: rows (query, candidate, score) as arrays."""
-    best = np.full((len(q.ids), k), -np.inf)
-    who = np.full((len(q.ids), k), np.iinfo(np.int64).max)
-    floor = q.floor.copy()
+def none_yet(q: Tree, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """Scores and candidates of q's queries before any tree was searched."""
+    return np.full((len(q.ids), k), -np.inf), np.full((len(q.ids), k), np.iinfo(np.int64).max)
+
+
+def rows_of(q: Tree, best: np.ndarray, who: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """What was found, as rows (query, candidate, score)."""
+    got = np.isfinite(best)
+    return q.ids[np.nonzero(got)[0]], who[got], best[got]
+
+
+def root_bound(q: Tree, d: Tree) -> float:
+    """No score of a query of q with a row of d is higher."""
+    return _reach(q.centre[0], float(q.radius[0]), d.centre[0], float(d.radius[0]))
+
+
+def dual_search(q: Tree, d: Tree, best: np.ndarray, who: np.ndarray) -> int:
+    """Betters best and who, each query's best candidates so far, by the rows of d. Node pairs that cannot better any query's worst kept score, nor reach its floor, are pruned; scores that
+    earlier trees gave count. Returns how many scores were computed."""
+    k, scored = best.shape[1], 0
+    floor = np.maximum(q.floor, best[:, -1])
 
     def limit(a, b):
         dot = np.einsum("ij,ij->i", q.centre[a], d.centre[b])
@@ -162,6 +181,7 @@ def dual_search(q: Tree, d: Tree, k: int) -> tuple[np.ndarray, np.ndarray, np.nd
             rows = np.concatenate([np.arange(d.lo[n], d.hi[n]) for n in base_b[at:to]])
             at = to
             score = q.points[lo:hi] @ d.points[rows].T
+            scored += score.size
             cand = np.broadcast_to(d.ids[rows], score.shape)
             score = np.where(cand == q.ids[lo:hi, None], -np.inf, score)
             s = np.concatenate([best[lo:hi], score], 1)
@@ -169,9 +189,7 @@ def dual_search(q: Tree, d: Tree, k: int) -> tuple[np.ndarray, np.ndarray, np.nd
             by = np.lexsort((c, -s), axis=1)[:, :k]
             best[lo:hi], who[lo:hi] = np.take_along_axis(s, by, 1), np.take_along_axis(c, by, 1)
             floor[lo:hi] = np.maximum(floor[lo:hi], best[lo:hi, -1])
-    got = np.isfinite(best)
-    row = np.nonzero(got)[0]
-    return q.ids[row], who[got], best[got]
+    return scored
 
 
 def _prepare(scale: float, pivots: dict[int, np.ndarray]):
@@ -208,10 +226,10 @@ def _first(k: int):
         for b in batches:
             for dim, pivot, salt, mine, other in zip(*(c.to_pylist() for c in b.columns), strict=True):
                 q = Tree.load(mine)
-                who, _, score = dual_search(q, Tree.load(other), k) if other else (q.ids[:0], None, q.floor[:0])
-                worst = dict(zip(who.tolist(), score.tolist(), strict=True))  # the last of each query is its k-th
-                count = dict(zip(*(x.tolist() for x in np.unique(who, return_counts=True)), strict=True))
-                q.floor = np.array([worst[i] if count.get(i) == k else -np.inf for i in q.ids.tolist()])
+                best, who = none_yet(q, k)
+                if other:
+                    dual_search(q, Tree.load(other), best, who)
+                q.floor = best[:, -1].copy()
                 yield pa.record_batch([*(pa.array([x], pa.int32()) for x in (dim, pivot, salt)), pa.array([q.centre[0].tobytes()], pa.binary()), pa.array([float(q.radius[0])]), pa.array([float(q.floor.min())]), pa.array([q.dump()], pa.binary())], ["dim", "pivot", "salt", "centre", "radius", "worst", "tree"])
 
     return run
@@ -245,13 +263,25 @@ def _pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _walk(k: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            for mine, other in zip(b.column(0), b.column(1), strict=True):
-                q, c, s = dual_search(Tree.load(mine.as_py()), Tree.load(other.as_py()), k)
-                yield pa.record_batch([pa.array(q), pa.array(c), pa.array(s)], ["query_id", "vec_id", "score"])
+    """A cell's query trees against its data trees, the most promising first, so that floors tighten; k rows for each query of a cell."""
+    keys = ["dim", "qa", "db"]
 
-    return run
+    def work(t: pa.Table) -> Iterator[pa.RecordBatch]:
+        edge = bounds(t, keys)
+        for lo, hi in zip(edge, edge[1:], strict=False):
+            p = t.slice(lo, hi - lo)
+            side, trees = p["side"].to_numpy(), [Tree.load(x.as_py()) for x in p["tree"]]
+            data = [x for x, s in zip(trees, side, strict=True) if s]
+            for q in (x for x, s in zip(trees, side, strict=True) if not s):
+                best, who = none_yet(q, k)
+                bound = np.array([root_bound(q, d) for d in data])
+                for i in np.argsort(-bound, kind="stable").tolist():
+                    if bound[i] < np.maximum(q.floor, best[:, -1]).min():
+                        break
+                    dual_search(q, data[i], best, who)
+                yield pa.record_batch([pa.array(c) for c in rows_of(q, best, who)], ["query_id", "vec_id", "score"])
+
+    return lambda batches: runs(batches, keys, work, 1)
 
 
 def _pivots(x: np.ndarray, most: int) -> np.ndarray:
@@ -284,7 +314,7 @@ def top_k(spark: SparkSession, rows: DataFrame, is_query, k: int = 5, scale: flo
         for r in few:
             sample.setdefault(r.dim, []).append(np.frombuffer(bytes(r.v), "<f8"))
         pivots = {d: _pivots(np.array(v), max(1, min(PIVOTS, n // (4 * BLOCK)))) for d, v in sample.items()}
-        points = s.save(rows.mapInArrow(_prepare(scale, pivots), "vec_id long, dim int, pivot int, v binary").dropDuplicates(["vec_id"]))
+        points = s.save(rows.mapInArrow(_prepare(scale, pivots), "vec_id long, dim int, pivot int, v binary").groupBy("vec_id").agg(F.min(F.struct("dim", "v", "pivot")).alias("one")).select("vec_id", "one.*"))
         data = _dealt(points, s, BLOCK)
         queries = _dealt(points.where(is_query(F.col("vec_id"))), s, QUERIES)
         s.drop(points)
@@ -298,9 +328,14 @@ def top_k(spark: SparkSession, rows: DataFrame, is_query, k: int = 5, scale: flo
             spheres.setdefault(r.dim, []).append((r.pivot, p if p is not None else np.zeros(r.dim), r.reach))
         listed = q.select("dim", "pivot", "salt", "centre", "radius", "worst").mapInArrow(_reachable(spheres), "dim int, qp int, qs int, pivot int, centre binary, radius double, worst double")
         pairs = s.save(listed.join(heads, ["dim", "pivot"]).mapInArrow(_pairs, "dim int, qp int, qs int, pivot int, salt int"))
-        met = pairs.join(data.select("dim", "pivot", "salt", F.col("tree").alias("other")), ["dim", "pivot", "salt"])
-        met = met.join(q.select("dim", F.col("pivot").alias("qp"), F.col("salt").alias("qs"), F.col("tree").alias("mine")), ["dim", "qp", "qs"])
-        found = met.select("mine", "other").repartition(max(1, min(20_000, pairs.count() // 4))).mapInArrow(_walk(k), "query_id long, vec_id long, score double")
+        # cells of query blocks by data blocks: each tree travels once to each cell that needs it
+        na, nb = max(1, math.ceil(queries.count() / CELL[0])), max(1, math.ceil(data.count() / CELL[1]))
+        cell = pairs.select("*", F.pmod(F.xxhash64("dim", "qp", "qs"), F.lit(na)).alias("qa"), F.pmod(F.xxhash64("dim", "pivot", "salt"), F.lit(nb)).alias("db"))
+        asks = cell.select("dim", "qa", "db", F.col("qp").alias("pivot"), F.col("qs").alias("salt")).distinct().join(q.select("dim", "pivot", "salt", "tree"), ["dim", "pivot", "salt"])
+        has = cell.select("dim", "qa", "db", "pivot", "salt").distinct().join(data.select("dim", "pivot", "salt", "tree"), ["dim", "pivot", "salt"])
+        both = asks.select("dim", "qa", "db", F.lit(0).alias("side"), "pivot", "salt", "tree").unionByName(has.select("dim", "qa", "db", F.lit(1).alias("side"), "pivot", "salt", "tree"))
+        both = both.repartition(max(1, min(20_000, na * nb)), "dim", "qa", "db").sortWithinPartitions("dim", "qa", "db", "side", "pivot", "salt")
+        found = both.mapInArrow(_walk(k), "query_id long, vec_id long, score double")
         best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
         out = found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k)
         return s.save(out.select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", F.col("score").cast("long").alias("score")), keep=True, rows=8)
