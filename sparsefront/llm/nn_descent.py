@@ -12,8 +12,8 @@
 4. Edges are verified in double precision. Between balls, a row is within the angle of a whole ball, or of none of it, by the ball's pivot and radius; only rows
    that this leaves open are compared one by one.
 
-Odd input: vectors that are null, empty, zero or hold null or non-finite components, rows without label and rows without vec_id link with nothing. Rows of
-one vec_id count once and share a result. Vectors of different lengths are not compared. Every input row is returned; other columns are ignored.
+Odd input: vectors that are null, empty, zero or hold null or non-finite components, rows without label and rows without vec_id link with nothing. Labels may have any type and are
+compared as they are. Rows of one vec_id count once, as the one of least label and vector, and share a result. Vectors of different lengths are not compared. Every input row is returned; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -25,6 +25,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import Scratch, components, partitions
 from .vectors import bounds, matrix, runs, valid_rows
@@ -34,7 +35,7 @@ TREES = 8
 SLACK = 0.02  # of a cosine of 8-bit vectors
 WIDE = 8_000  # audited nodes of a block, at most about; a task holds them
 CELLS = 2_000_000  # cosines at a time in an audit
-ITEM = "item long, label int, v binary, r double"
+ITEM = "item long, label long, v binary, r double"
 LIST = "item long, other long, near double"
 
 
@@ -49,7 +50,7 @@ def _unit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             v = v / big
             out.append((ids[i], labels[i], (v / np.sqrt(v @ v)).tobytes(), 0.0))
         if out:
-            yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*out, strict=True), (pa.int64(), pa.int32(), pa.binary(), pa.float64()), strict=True)], ["item", "label", "v", "r"])
+            yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*out, strict=True), (pa.int64(), pa.int64(), pa.binary(), pa.float64()), strict=True)], ["item", "label", "v", "r"])
 
 
 def _codes(trees: range, short: bool):
@@ -78,7 +79,7 @@ def _blocks(spark: SparkSession, items: DataFrame, trees: range, short: bool, wo
 
     The bits grow with the label's count, and a hash splits what stays together, so a block has a bounded number of rows.
     """
-    coded = items.mapInArrow(_codes(trees, short), "tree int, label int, dim int, code int, item long, v binary, r double")
+    coded = items.mapInArrow(_codes(trees, short), "tree int, label long, dim int, code int, item long, v binary, r double")
     per_label = items.groupBy("label").agg(F.greatest(F.lit(0), F.least(F.lit(30), F.ceil(F.log2(F.count("*") / BLOCK)))).cast("int").alias("bits"))
     coded = coded.join(per_label, "label").withColumn("cell", F.when(F.col("bits") == 0, 0).otherwise(F.floor(F.col("code") / F.pow(F.lit(2.0), 30 - F.col("bits")))).cast("int"))
     keys = ["tree", "label", "dim", "cell"]
@@ -191,9 +192,10 @@ def near_vectors(spark: SparkSession, rows: DataFrame, threshold: float = 0.93,
     theta = math.acos(threshold)
     half = math.cos(theta / 2) + 1e-9
     reach = theta + 3 * SLACK  # slack of an 8-bit cosine near the threshold, as an angle
-    rows = rows.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding", F.col("label").cast("int").alias("label"))
+    rows = rows.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding", "label")
     with Scratch(spark) as s:
-        items = s.save(rows.select("vec_id", "embedding", "label").mapInArrow(_unit, ITEM).dropDuplicates(["item"]))
+        items = _coded(s, rows).mapInArrow(_unit, ITEM).groupBy("item").agg(F.min(F.struct("label", "v", "r")).alias("one"))
+        items = s.save(items.select("item", "one.*"))
         vec = items.select("item", "v")
 
         # 1. balls
@@ -283,6 +285,14 @@ def near_vectors(spark: SparkSession, rows: DataFrame, threshold: float = 0.93,
         return s.save(out.withColumn("kept", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(False))), keep=True)
 
 
+def _coded(s: Scratch, rows: DataFrame) -> DataFrame:
+    """Labels of any type as whole numbers, equal where the labels are."""
+    if isinstance(rows.schema["label"].dataType, T.IntegralType):
+        return rows.select("vec_id", "embedding", F.col("label").cast("long").alias("label"))
+    codes = s.save(rows.select("label").where("label is not null").distinct().withColumn("code", F.monotonically_increasing_id()))
+    return rows.join(codes, "label", "left").select("vec_id", "embedding", F.col("code").alias("label"))
+
+
 def _descend(s: Scratch, nodes: DataFrame, lists: DataFrame, width: int, reach: float) -> DataFrame:
     """One round: the neighbours of each node, forwards and backwards, are compared with each other."""
     rank = F.row_number().over(Window.partitionBy("item").orderBy("near", "other"))

@@ -5,7 +5,7 @@ import numpy as np
 import pytest
 
 from sparsefront.llm import nn_descent
-from sparsefront.llm.cover_tree import Tree, dual_search, nearest_embeddings
+from sparsefront.llm.cover_tree import Tree, dual_search, nearest_embeddings, none_yet, rows_of
 from sparsefront.llm.nn_descent import near_embeddings
 
 SCHEMA = "vec_id long, embedding array<float>, label int, v string"
@@ -44,7 +44,9 @@ def test_tree_search_is_exact():
         base[n : n + m // 3] = base[n]
         q, d = Tree.build(np.arange(n), base[:n]), Tree.build(np.arange(n, n + m), base[n:])
         d = Tree.load(d.dump())
-        a, b, s = dual_search(q, d, 5)
+        best, who = none_yet(q, 5)
+        dual_search(q, d, best, who)
+        a, b, s = rows_of(q, best, who)
         got = {}
         for x, y, z in zip(a.tolist(), b.tolist(), s.tolist(), strict=True):
             got.setdefault(x, []).append((y, z))
@@ -54,6 +56,20 @@ def test_tree_search_is_exact():
             assert got[i] == [(j, -x) for x, j in want]
 
 
+def test_search_prunes_and_floors_tighten():
+    """On clustered rows a tree of another cluster costs next to nothing once the own one was walked."""
+    r = np.random.default_rng(3)
+    centres = 2000 * r.standard_normal((12, 16))
+    data = [Tree.build(np.arange(1000 * c, 1000 * c + 500), np.floor(x + 20 * r.standard_normal((500, 16)))) for c, x in enumerate(centres)]
+    q = Tree.build(np.arange(-40, 0), np.floor(centres[0] + 20 * r.standard_normal((40, 16))))
+    best, who = none_yet(q, 5)
+    first = dual_search(q, data[0], best, who)
+    later = sum(dual_search(q, d, best, who) for d in data[1:])
+    assert 0 < first <= 40 * 500 and later < 0.05 * 40 * 500 * 11
+    alone = none_yet(q, 5)
+    assert sum(dual_search(q, d, *(none_yet(q, 5))) for d in data[1:]) > 10 * later and not np.isfinite(alone[0]).any()
+
+
 @pytest.mark.parametrize("given", [True, False])
 def test_top_k_against_all_pairs(spark, given):
     if given:
@@ -117,6 +133,31 @@ def test_near_vectors(spark, which):
     assert len(got & want) >= (len(want) if which == "odd" else 0.97 * len(want))
 
 
+@pytest.mark.parametrize("kind", ["string", "double", "boolean"])
+def test_labels_of_any_type(spark, kind):
+    rows = clustered(6)
+    label = {"string": lambda x: ["a", "1.5"][x], "double": lambda x: [0.25, 0.75][x], "boolean": bool}[kind]
+    df = spark.createDataFrame([(i, v, label(x)) for i, v, x, _ in rows], f"vec_id long, embedding array<float>, label {kind}")
+    got = [tuple(r) for r in near_embeddings(spark, df).collect()]
+    want = brute_near(rows)
+    assert len(set(got) & want) >= 0.97 * len(want)
+
+
+@pytest.mark.parametrize("spread", [0.05, 0.15, 0.2])
+def test_recall_of_planted_links(spark, spread):
+    """Found links, counted over both ends, against all pairs; none too many on any row."""
+    r = np.random.default_rng(9)
+    rows = []
+    for c in range(150):
+        centre = r.standard_normal(32)
+        for _ in range(1 + c % 6):
+            rows.append((len(rows), [float(x) for x in np.float32(centre + spread * r.standard_normal(32))], 1, "x"))
+    got = {r.vec_id: r.n_links for r in near_embeddings(spark, spark.createDataFrame(rows, SCHEMA)).collect()}
+    want = {i: n for i, n, _, _ in brute_near(rows)}
+    assert all(got[i] <= want[i] for i in want) and sum(want.values()) > 100
+    assert sum(got.values()) >= 0.9 * sum(want.values())
+
+
 def test_near_nothing(spark):
     assert near_embeddings(spark, spark.createDataFrame([], SCHEMA)).count() == 0
 
