@@ -36,4 +36,4 @@ QUERIES = {
     "op9_nn_descent": _op("nn_descent", "near_embeddings", "embeddings"),
     "op10_pack_dp": _op("packing", "pack_documents", "documents"),
 }
-ORACLES: dict[str, str] = {"op7_chat_collapse": import_module(f"{__package__}.chat").ORACLE}
+ORACLES: dict[str, str] = {"op2_shard_table": import_module(f"{__package__}.sharding").oracle(), "op7_chat_collapse": import_module(f"{__package__}.chat").ORACLE}

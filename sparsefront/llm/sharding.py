@@ -71,3 +71,10 @@ def moved_share(before: list[str], after: list[str], slots: int = SLOTS) -> floa
 def sharded_documents(spark: SparkSession, docs: DataFrame, n: int = 64) -> DataFrame:
     """doc_id, slot, shard of every document."""
     return place(spark, docs.select("doc_id"), "doc_id", [f"shard-{i:04d}" for i in range(n)])
+
+
+def oracle(n: int = 64) -> str:
+    """``sharded_documents`` in DuckDB's SQL, with the look-up table written out."""
+    table = ",".join(map(str, lookup_table([f"shard-{i:04d}" for i in range(n)])))
+    return f"""with t as (select [{table}] as owner), d as (select doc_id, (('0x' || substr(md5(coalesce(doc_id::varchar, chr(0))), 1, 15))::bigint % {SLOTS})::integer as slot from documents)
+        select doc_id, slot, 'shard-' || lpad(owner[slot + 1]::varchar, 4, '0') as shard from d, t"""

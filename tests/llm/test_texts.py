@@ -161,6 +161,21 @@ def test_shards():
         sharding.lookup_table([])
 
 
+def test_shard_of_each_row(spark):
+    import hashlib
+
+    names = [f"shard-{i:04d}" for i in range(64)]
+    table = sharding.lookup_table(names)
+    ids = [None, 0, 7, 7, -3, 2**62, 12345]
+    got = sharding.sharded_documents(spark, spark.createDataFrame([(i, "x", 1) for i in ids], "doc_id long, shard string, slot int"))
+    want = []
+    for i in ids:
+        slot = int(hashlib.md5(("\0" if i is None else str(i)).encode()).hexdigest()[:15], 16) % sharding.SLOTS
+        want.append((i, slot, names[table[slot]]))
+    assert sorted(map(tuple, got.collect()), key=str) == sorted(want, key=str)
+    assert sharding.sharded_documents(spark, spark.createDataFrame([], "doc_id long")).count() == 0
+
+
 def test_sharded_rows(spark, tmp_path):
     docs = odd_docs(spark)
     got = sharding.place(spark, docs.withColumnRenamed("lang", "shard"), "doc_id", ["a", "b", "c"])
