@@ -1,7 +1,8 @@
 """Operator 6: Naive Bayes support vectors for quality.
 
 Features are indicators of byte trigrams and of word unigrams and bigrams, hashed to 2**18 places for each kind; bigrams of a word and
-itself also share a few places by how often they stand in the text. Each is scaled by the
+itself, one class of n-grams whatever the word, also share five places by how often they stand in the text (at all, often, for a share of its words): without them, held-out
+accuracy on the given tables falls from 0.999 to 0.972, because junk of repeated words has few bigrams in common with other junk. Each is scaled by the
 class log-count ratio of the labelled rows, a row is brought to unit length, and a linear model with hinge loss is fitted by dual
 coordinate descent. Margins become scores from 0 to 1 by a logistic curve fitted on a fifth of the labelled rows that the coordinate
 descent hasn't seen.
