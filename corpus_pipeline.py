@@ -36,7 +36,7 @@ def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return pack_documents(spark, docs, at_once=3 << 20)
+    return pack_documents(spark, docs, at_once=1 << 20)
 
 
 STAGES = [("quality classifier", keep_quality), ("n-gram Jaccard join", drop_near_copies), ("mixing to target weights", mix), ("packing", pack)]
