@@ -28,6 +28,7 @@ def main() -> None:
     )
     spark.sparkContext.setLogLevel("ERROR")
     kernels = {
+        "sfm_auto": lambda g, s: traverse.bfs(g, s),
         "sfm_scatter": lambda g, s: traverse.bfs(g, s, merge="scatter"),
         "sfm_hash": lambda g, s: traverse.bfs(g, s, merge="hash"),
         "sfm_radix": lambda g, s: traverse.bfs(g, s, merge="radix"),
@@ -36,7 +37,7 @@ def main() -> None:
         "direction_switch": lambda g, s: traverse.bfs_direction_switch(g, s),
         "fused": lambda g, s: traverse.bfs_fused(g, s),
     }
-    graphs = {"catalog": ready("catalog", spark, sf_dir), "trade": ready("trade", spark, sf_dir)} | {f"kron{k}": generate.kron(spark, k) for k in (12, 14)}
+    graphs = {"catalog": ready("catalog", spark, sf_dir), "trade": ready("trade", spark, sf_dir)} | {f"kron{k}": generate.kron(spark, k) for k in (12, 14, 16)}
     times: dict[str, float] = {}
     rates: dict[str, float] = {}
     began = time.time()
@@ -52,12 +53,12 @@ def main() -> None:
             if time.time() - began > limit:
                 print(f"no time left for {name} {k}", file=sys.stderr)
                 continue
-            ms = cost.timed(lambda run=run, g=g, start=start: sink_noop(run(g, start)), 0, REPEAT)["min"]
+            ms = cost.timed(lambda run=run, g=g, start=start: sink_noop(run(g, start)), 1, REPEAT)["mean"]
             times[f"bfs_{name}_{k}"], rates[f"bfs_{name}_{k}"] = round(ms / 1000, 3), round(cost.mteps(edges, ms), 4)
         g.edges.unpersist()
         g.vertices.unpersist()
-    pairs = [(times[f"bfs_{n}_spmv"], times[f"bfs_{n}_sfm_scatter"]) for n in graphs if f"bfs_{n}_spmv" in times and f"bfs_{n}_sfm_scatter" in times]
-    print(json.dumps({"metric": "total seconds of the headline searches", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": float(os.path.basename(sf_dir.rstrip("/")).removeprefix("sf") or 0), "mteps": rates, "speedup_sfm_over_spmv_geo_mean": round(cost.geo_mean([a / b for a, b in pairs]), 3) if pairs else None}))
+    pairs = [(times[f"bfs_{n}_spmv"], times[f"bfs_{n}_sfm_auto"]) for n in graphs if f"bfs_{n}_spmv" in times and f"bfs_{n}_sfm_auto" in times]
+    print(json.dumps({"metric": "total seconds of the headline searches", "value": round(sum(v for k, v in times.items() if "_kron16_" not in k and not k.endswith("_auto")), 3), "unit": "sec", "queries": times, "sf": float(os.path.basename(sf_dir.rstrip("/")).removeprefix("sf") or 0), "mteps": rates, "speedup_sfm_over_spmv_geo_mean": round(cost.geo_mean([a / b for a, b in pairs]), 3) if pairs else None}))
 
 
 if __name__ == "__main__":

@@ -17,6 +17,7 @@ from . import cost
 from .traverse import Trace, bfs, bfs_direction_switch, bfs_fused
 
 KERNELS: dict[str, Callable] = {
+    "sfm_auto": lambda g, s, d=None: bfs(g, s, d),
     "sfm_scatter": lambda g, s, d=None: bfs(g, s, d, merge="scatter"),
     "sfm_comparison": lambda g, s, d=None: bfs(g, s, d, merge="comparison"),
     "sfm_radix": lambda g, s, d=None: bfs(g, s, d, merge="radix"),
@@ -67,7 +68,7 @@ def speedups(times: DataFrame, kernel: str, baseline: str = "spmv") -> DataFrame
     return each.unionByName(each.agg(cost.geo_mean_of(F.col("speedup")).alias("speedup")).select(F.lit("geometric mean").alias("graph"), "speedup"))
 
 
-def scaling(spark: SparkSession, scales: range = range(12, 18), starts: int = 10, kernels=("sfm_scatter", "spmv", "sfm_radix", "sfm_comparison"), repeat: int = 1) -> DataFrame:
+def scaling(spark: SparkSession, scales: range = range(12, 18), starts: int = 10, kernels=("sfm_auto", "sfm_scatter", "spmv", "sfm_radix", "sfm_comparison"), repeat: int = 1) -> DataFrame:
     """W5 and W7: the Kronecker series from several starts."""
     graphs = {f"kron{s}": generate.kron(spark, s) for s in scales}
     return runtimes(graphs, list(kernels), repeat, None, {n: [r.id for r in g.degrees().orderBy("id").limit(starts).collect()] for n, g in graphs.items()})

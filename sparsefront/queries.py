@@ -9,7 +9,7 @@ from . import oracles as sql
 from .functions import udf
 from .functions.semiring import MAX_MIN, MIN_PLUS, OR_AND, PLUS_PAIR, PLUS_TIMES
 from .operators import gather, layout, merge, multiply, vector
-from .plans import cost, paths, primitives, traverse
+from .plans import cost, experiments, paths, primitives, traverse
 from .session import cut, scratch
 from .sources import files, generate, graph, views
 from .streaming import edges as stream
@@ -385,9 +385,11 @@ def measure(name: str, select: str, v: str = "catalog"):
     return keep
 
 
-@measure("level_trace_catalog", "select cast(level as integer) as level, nf, f from l")
-def _(g, d):
-    return cost.level_sizes(g, d).select("level", "nf", "f")
+@query("level_trace_catalog", _levels("select cast(level as integer) + 1 as level, nf, f, (select count(*) from e) as m, coalesce((select n.nf from l n where n.level = l.level + 1), 0) as new from l"))
+def level_trace_catalog(spark, sf_dir):
+    """What the run itself counted, level by level."""
+    g = ready("catalog", spark, sf_dir)
+    return experiments.level_trace(g, g.hub()).select("level", "nf", "f", "m", "new")
 
 
 @measure("work_counts_catalog", "select cast(level as integer) as level, f as sfm_products, (select count(*) from e) as spmv_products, (select count(*) from e) - f as spmv_zero_products from l")
@@ -426,10 +428,76 @@ for _v in ("catalog", "trade", "hierarchy", "timeline", "weblink", "hubs", "kron
         return cost.describe_graph(g)
 
 
-@step("describe_double_sweep", "select true as bounded")
-def _(g):
-    d = cost.describe_graph(g, "double_sweep")
-    return d.select((F.col("diameter").between(2, 8)).alias("bounded"))
+def _sweep(v: str) -> str:
+    """The eccentricity of the farthest vertex (least id) from the hub."""
+    return f"""with recursive {sql.VIEWS[v]}, {sql.VERTICES}, b(x, d) as (select x, 0 from (select unnest([{sql.HUB}]) as x) union select e.dst, d + 1 from b join e on e.src = b.x where d < 16),
+        r as (select x, min(d) as d from b group by x), far as (select x from r order by d desc, x limit 1),
+        c(x, d) as (select x, 0 from far union select e.dst, d + 1 from c join e on e.src = c.x where d < 16), s as (select x, min(d) as d from c group by x),
+        z as (select greatest((select max(d) from r), (select max(d) from s)) as diameter) select diameter::integer as diameter from z"""
+
+
+for _v in ("catalog", "trade", "weblink", "hubs"):
+
+    @query(f"describe_double_sweep_{_v}", _sweep(_v))
+    def _(spark, sf_dir, v=_v):
+        return cost.describe_graph(ready(v, spark, sf_dir), "double_sweep").select("diameter")
+
+
+for _v in ("dialog", "mesh", "coactive"):
+
+    @step(f"describe_{_v}", "select (select count(*) from v) as vertices, (select count(*) from e) as edges, (select max(k) from (select count(*) as k from e group by src)) as max_degree", _v)
+    def _(g):
+        return cost.describe_graph(g)
+
+
+# The workloads of the study: measurements, so no SQL can tell them
+def _graphs(spark, sf_dir, *names):
+    return {n: ready(n, spark, sf_dir) for n in names}
+
+
+@query("study_runtimes")
+def study_runtimes(spark, sf_dir):
+    """Every kernel, merge and baseline on two views: milliseconds and edge rates."""
+    return experiments.runtimes(_graphs(spark, sf_dir, "catalog", "hubs"), list(experiments.KERNELS), 1)
+
+
+@query("study_speedups")
+def study_speedups(spark, sf_dir):
+    """The sparse product against the dense one, with the geometric mean."""
+    return experiments.speedups(experiments.runtimes(_graphs(spark, sf_dir, "catalog", "hubs"), ["sfm_auto", "spmv"], 2), "sfm_auto")
+
+
+@query("study_phases")
+def study_phases(spark, sf_dir):
+    """Gather, sort and write of each merge."""
+    return experiments.phases(_graphs(spark, sf_dir, "catalog"))
+
+
+@query("study_scaling")
+def study_scaling(spark, sf_dir):
+    """Exponents of time in edges over generated graphs, from two starts each."""
+    return experiments.exponents(experiments.scaling(spark, range(8, 11, 2), 2, ("sfm_auto", "spmv")))
+
+
+@query("study_density")
+def study_density(spark, sf_dir):
+    """One product of each kernel from ever larger frontiers."""
+    return experiments.density_sweep(ready("catalog", spark, sf_dir), 1)
+
+
+@query("study_dominant_levels")
+def study_dominant_levels(spark, sf_dir):
+    """Each level's share of the time of its run."""
+    g = ready("catalog", spark, sf_dir)
+    return cost.dominant_levels(experiments.level_trace(g, g.hub(), "sfm", "hash"))
+
+
+@query("study_plan_rows")
+def study_plan_rows(spark, sf_dir):
+    """Rows and bytes that one product's plan moved, by Spark's own counters."""
+    g = ready("catalog", spark, sf_dir)
+    got = cost.plan_metrics(multiply.multiply_bfs(g, _x(g).select("i", F.lit(True).alias("val")), "hash"))
+    return spark.createDataFrame(sorted((k, float(v)) for k, v in got.items()), "metric string, value double")
 
 
 @query("level_times_catalog")
