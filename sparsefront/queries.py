@@ -83,8 +83,10 @@ _bfs("bfs_mesh", "mesh", lambda g, s, d: traverse.bfs(g, s, d), "least", 10)
 _bfs("bfs_coactive", "coactive", lambda g, s, d: traverse.bfs(g, s, d), "least", 4)
 _bfs("bfs_lattice", "lattice", lambda g, s, d: traverse.bfs(g, s, d), "least", 14)
 
-# Full depth, whatever the view's diameter; without SQL where a bound alone would end the recursion
-query("bfs_timeline_full")(lambda spark, sf_dir: (lambda g: traverse.bfs(g, least(g)))(ready("timeline", spark, sf_dir)))
+# Full depth, whatever the view's diameter. The timeline is a path for each user, so places and times on it give the distances
+_PATHS = """with t as (select user_id, event_id, epoch_us(ts) // 1000 as ms, row_number() over (partition by user_id order by epoch_us(ts) // 1000, event_id) as k, count(*) over (partition by user_id) as c from events),
+    s as (select user_id as u, k as k0, ms as ms0 from t where c > 1 order by event_id limit 1) select t.event_id * 8 + 6 as v, {} from t, s where t.c > 1"""
+query("bfs_timeline_full", _PATHS.format("(case when user_id = u then abs(k - k0) else -1 end)::integer as dist"))(lambda spark, sf_dir: (lambda g: traverse.bfs(g, least(g)))(ready("timeline", spark, sf_dir)))
 query("bfs_lattice_full", "select i as v, (i % 30 + i // 30)::integer as dist from range(600) r(i)")(lambda spark, sf_dir: (lambda g: traverse.bfs(g, least(g)))(ready("lattice", spark, sf_dir)))
 _bfs("bfs_hierarchy_sql_full", "hierarchy", lambda g, s, d: traverse.bfs_sql(g, s, d), "least", 5)  # of 4 levels
 
@@ -290,7 +292,7 @@ def _sssp(name: str, v: str, start: str, rounds: int, mode: str = "frontier"):
 _sssp("sssp_catalog", "catalog", "hub", 8)
 _sssp("sssp_catalog_dense", "catalog", "hub", 6, "dense")
 _sssp("sssp_timeline", "timeline", "least", 12)
-query("sssp_timeline_full")(lambda spark, sf_dir: (lambda g: paths.sssp(g, least(g)))(ready("timeline", spark, sf_dir)))
+query("sssp_timeline_full", _PATHS.format("(case when user_id = u then abs(ms - ms0) end)::bigint as cost"))(lambda spark, sf_dir: (lambda g: paths.sssp(g, least(g)))(ready("timeline", spark, sf_dir)))
 _sssp("sssp_hierarchy", "hierarchy", "least", 5)
 _sssp("sssp_kron10", "kron10", "hub", 6)
 
