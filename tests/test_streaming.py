@@ -40,3 +40,15 @@ def test_sessions_and_follow_ups(spark, folder):
     a, b = e.where("event_type = 'click'").alias("a"), e.where("event_type = 'purchase'").alias("b")
     want = a.join(b, (F.col("a.user_id") == F.col("b.user_id")) & (F.col("b.ts") >= F.col("a.ts")) & (F.col("b.ts") <= F.col("a.ts") + F.expr("interval 1 hour")))
     assert pairs.count() == want.count()
+
+
+def test_slots_round_as_the_sql_does(spark, tmp_path):
+    from sparsefront import queries
+
+    at = ["2024-01-01 00:09:59.999499", "2024-01-01 00:09:59.9995", "2024-01-01 00:10:00", "1969-12-31 23:59:59.9994", "1969-12-31 23:40:00.0006"]
+    rows = spark.createDataFrame([(i, 7, "view", 1.0, t) for i, t in enumerate(at)], "event_id long, user_id long, event_type string, value double, ts string")
+    rows.withColumn("ts", F.col("ts").cast("timestamp_ntz")).coalesce(1).write.parquet(str(tmp_path / "events.parquet"))
+    slot = 1704067200000 // 600000
+    run = {q: {r[0]: r["n"] for r in queries.QUERIES[q](spark, str(tmp_path)).collect()} for q in ("op_date_slots", "op_stream_tumbling", "op_stream_sliding")}
+    # milliseconds of the last two are -1 and -1199999 or -1200000; whole division goes towards zero, floor down
+    assert run["op_date_slots"] == {slot: 1, slot + 1: 2, -1: 1, -2: 1}
