@@ -53,3 +53,4 @@ def test_slots_round_as_the_sql_does(spark, tmp_path):
     # milliseconds of the last two are -1 and -1199999 or -1200000; whole division goes towards zero, floor down
     assert run["op_date_slots"] == {slot: 1, slot + 1: 2, -1: 1, -2: 1}
     assert run["op_stream_tumbling"] == {slot: 1, slot + 1: 2, 0: 1, -1: 1}
+    assert run["op_stream_sliding"] == {slot - 1: 1, slot: 3, slot + 1: 2, 0: 1, -1: 2, -2: 1}
