@@ -263,3 +263,10 @@ def test_views_have_no_size_bound(spark, tmp_path):
     spark.sql("select explode(array(4L, 12000000L)) as c_custkey").write.parquet(str(tmp_path / "customer.parquet"))
     assert {r.user_id for r in queries.QUERIES["op_stream_static_join"](spark, str(tmp_path)).collect()} == {3, 12000000}
     assert {r.user_id for r in queries.QUERIES["op_stream_static_join_customer"](spark, str(tmp_path)).collect()} == {4, 12000000}
+
+
+def test_recursive_statement_has_no_row_bound(spark):
+    n = 1_100_000
+    e = spark.range(n).select(F.when(F.col("id") == 0, 0).otherwise(1).cast("long").alias("src"), (F.col("id") + 1).alias("dst"), F.lit(1).cast("long").alias("w"))
+    got = traverse.bfs_sql(graph.Graph(e, graph.ends(e), True), 0, 2)
+    assert {(r.dist, r["count"]) for r in got.groupBy("dist").count().collect()} == {(0, 1), (1, 1), (2, n - 1)}
