@@ -270,3 +270,12 @@ def test_recursive_statement_has_no_row_bound(spark):
     e = spark.range(n).select(F.when(F.col("id") == 0, 0).otherwise(1).cast("long").alias("src"), (F.col("id") + 1).alias("dst"), F.lit(1).cast("long").alias("w"))
     got = traverse.bfs_sql(graph.Graph(e, graph.ends(e), True), 0, 2)
     assert {(r.dist, r["count"]) for r in got.groupBy("dist").count().collect()} == {(0, 1), (1, 1), (2, n - 1)}
+
+
+def test_compressed_rows_are_not_broadcast(spark, noisy):
+    e = spark.range(200_000).select(F.floor(F.col("id") / 3 * F.when(F.col("id") < 150_000, 0).otherwise(1)).alias("src"), (F.col("id") % 70_000).alias("dst"), F.col("id").alias("w"))
+    g = graph.Graph(e, graph.ends(e), True)  # vertex 0 has a row of more than two blocks of positions
+    back = layout.from_csr(*layout.to_csr(g))
+    assert cost.diff_count(back, e) == 0
+    assert "Broadcast" not in back._jdf.queryExecution().optimizedPlan().toString().split("CoGroup")[0]
+    assert "explode(sequence(lo" not in back._jdf.queryExecution().analyzed().toString()
