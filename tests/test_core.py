@@ -279,3 +279,24 @@ def test_compressed_rows_are_not_broadcast(spark, noisy):
     assert cost.diff_count(back, e) == 0
     assert "Broadcast" not in back._jdf.queryExecution().optimizedPlan().toString().split("CoGroup")[0]
     assert "explode(sequence(lo" not in back._jdf.queryExecution().analyzed().toString()
+
+
+def test_mesh_compares_any_number_in_blocks(spark, tmp_path):
+    from sparsefront.sources import views
+
+    r = np.random.default_rng(4)
+    x = r.normal(size=(150, 8)).astype(np.float32)
+    x[40:70] = x[0]  # more copies than neighbours
+    x[70:74] = 2 * x[1]
+    rows = [(i, [float(c) for c in v]) for i, v in enumerate(x)] + [(900, None), (901, [0.0] * 8), (902, [float("nan")] * 8)]
+    spark.createDataFrame(rows, "vec_id long, embedding array<float>").write.parquet(str(tmp_path / "embeddings.parquet"))
+    want = {}
+    v = x.astype(float)
+    for i in range(150):
+        dot, p, q = (sum(z) for z in ([v[i, d] * v[:, d] for d in range(8)], [v[i, d] * v[i, d] + 0 * v[:, d] for d in range(8)], [v[:, d] * v[:, d] for d in range(8)]))
+        c = np.minimum(1, dot / np.sqrt(p * q))
+        for j in [j for j in np.lexsort((np.arange(150), -c)) if j != i][:6]:
+            want[i, j] = want[j, i] = int(np.round(1e6 * (1 - c[j])))
+    assert not hasattr(views, "MESH_MOST")
+    for block in (20, 1000):
+        assert {(e.src, e.dst): e.w for e in views.mesh(spark, str(tmp_path), block=block).edges.collect()} == want
