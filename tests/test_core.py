@@ -300,3 +300,33 @@ def test_mesh_compares_any_number_in_blocks(spark, tmp_path):
     assert not hasattr(views, "MESH_MOST")
     for block in (20, 1000):
         assert {(e.src, e.dst): e.w for e in views.mesh(spark, str(tmp_path), block=block).edges.collect()} == want
+
+
+def test_shared_seats_need_no_edges(spark, monkeypatch):
+    r = random.Random(3)
+    pairs = {(r.randrange(60) * 3 - 20, r.randrange(-40, 40)) for _ in range(130)} | {(500, 99), (501, 99), (-4, 98), (900, 97), (901, 97)}
+    near = {}
+    for a, s in pairs:
+        for b, t in pairs:
+            if s == t and a != b:
+                near.setdefault(a, set()).add(b)
+    shared = {s for a, s in pairs for b, t in pairs if s == t and a != b}
+    seats = spark.createDataFrame([p for p in pairs if p[1] in shared], "user long, slot long")
+    for depth in (2, None):
+        start, level = min(near), 0
+        dist, front = {start: 0}, [start]
+        while front and level != depth:
+            level += 1
+            front = {b for a in front for b in near[a]} - dist.keys()
+            dist |= dict.fromkeys(front, level)
+        assert dist_of(traverse.bfs_shared(seats, max_depth=depth)) == {v: dist.get(v, -1) for v in near}
+
+
+def test_coactive_queries_make_no_edges(spark, monkeypatch):
+    from sparsefront import queries
+    from sparsefront.sources import views
+
+    g = views.coactive(spark, SF)
+    want = tuple(cost.describe_graph(g).first())
+    monkeypatch.setattr(views, "coactive", lambda *_: pytest.fail("made the edges"))
+    assert len(dist_of(queries.QUERIES["bfs_coactive"](spark, SF))) == want[0]
