@@ -312,6 +312,9 @@ def test_shared_seats_need_no_edges(spark, monkeypatch):
                 near.setdefault(a, set()).add(b)
     shared = {s for a, s in pairs for b, t in pairs if s == t and a != b}
     seats = spark.createDataFrame([p for p in pairs if p[1] in shared], "user long, slot long")
+    want = (len(near), sum(map(len, near.values())), max(map(len, near.values())))
+    for sizes in ((1 << 17, 2048, 4096), (64, 7, 3)):
+        assert tuple(cost.describe_shared(seats, *sizes).first()) == want
     for depth in (2, None):
         start, level = min(near), 0
         dist, front = {start: 0}, [start]
@@ -329,4 +332,5 @@ def test_coactive_queries_make_no_edges(spark, monkeypatch):
     g = views.coactive(spark, SF)
     want = tuple(cost.describe_graph(g).first())
     monkeypatch.setattr(views, "coactive", lambda *_: pytest.fail("made the edges"))
+    assert tuple(queries.QUERIES["describe_coactive"](spark, SF).first()) == want
     assert len(dist_of(queries.QUERIES["bfs_coactive"](spark, SF))) == want[0]
