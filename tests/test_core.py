@@ -334,3 +334,16 @@ def test_coactive_queries_make_no_edges(spark, monkeypatch):
     monkeypatch.setattr(views, "coactive", lambda *_: pytest.fail("made the edges"))
     assert tuple(queries.QUERIES["describe_coactive"](spark, SF).first()) == want
     assert len(dist_of(queries.QUERIES["bfs_coactive"](spark, SF))) == want[0]
+
+
+def test_counted_products_are_not_joined(spark, monkeypatch):
+    r = random.Random(8)
+    a = spark.createDataFrame([(r.randrange(30), r.randrange(20), 1) for _ in range(200)] + [(99, 77, 1)], "src long, dst long, w long")
+    b = spark.createDataFrame([(r.randrange(25), r.randrange(3000), 1) for _ in range(300)] + [(3, 5, 1)] * 9, "src long, dst long, w long")
+    fast = multiply.spgemm(a, b, PLUS_PAIR)
+    assert "Join" not in fast._jdf.queryExecution().optimizedPlan().toString()
+    monkeypatch.setattr(multiply, "OUT", 50)
+    got = sorted(map(tuple, multiply.spgemm(a, b, PLUS_PAIR).collect()))
+    monkeypatch.setattr(multiply, "HELD", 0)
+    assert sorted(map(tuple, fast.collect())) == got == sorted(map(tuple, multiply.spgemm(a, b, PLUS_PAIR).collect()))
+    assert multiply.spgemm(a, b.limit(0), PLUS_PAIR).count() == 0
