@@ -15,7 +15,7 @@ Skew. Equal sets are one set from the start. A first pass over a few segments li
 and labels components. The full pass then only looks for index entries shared by different components: entries are deduplicated by (entry,
 component) before the shuffle, so a group of near copies costs one entry for a batch of rows, however large it is. Pairs within a component need no
 proof, being reachable already. Rounds of trial pairs, linear in the entries, let components grow together; then all pairs of sets in different components that share an entry are compared by
-size and sketch inside the join, and what is left is verified. Sets that can be similar to none but an equal one have no entries. What still grows with the square of its length is
+size and sketch where their list lies, and what is left is verified. Sets that can be similar to none but an equal one have no entries. What still grows with the square of its length is
 the comparison within the list of an entry that many components share; it puts out survivors only, each pair about once.
 
 Results for odd input: null or empty text and text without words give an empty set, linked with nothing (component_id = doc_id). Null doc_id: the row
@@ -31,7 +31,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import Scratch, components, likely_in, mix, partitions, tidy
@@ -40,7 +40,8 @@ from .shingles import binary_column, parts, raw, shingle_sets
 PROBE, EXACT = 1, 2
 FIRST = 6  # segments of each window in the first pass
 ROUNDS, FEW = 8, 0.001  # rounds of trial pairs, which end before where fewer links than this share of the sets were found
-BEFORE = 3  # how many entries back the last join looks for one that a pair shares as well
+SMALL = (32, 64, 128, 256)  # bytes of the sketches that go with entries: twelve bits for eight elements, up to the largest
+LIST_ROWS = 40_000  # entries of a bucket of lists, in the mean
 
 
 @lru_cache(100_000)
@@ -174,7 +175,7 @@ def folded(bits: np.ndarray, size: int) -> np.ndarray:
 
 
 def _sets(k: int):
-    """(id, ..., text) to (id, ..., n, toks, bits, s0 to s3: the sketch folded to 256 bits)."""
+    """(id, ..., text) to (id, ..., n, toks, bits, small: the sketch folded for the lists)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -183,8 +184,8 @@ def _sets(k: int):
                 v, o = shingle_sets(data[off[lo] : off[hi]], off[lo : hi + 1] - off[lo], k)
                 own = [b.column(i).slice(lo, hi - lo) for i in range(b.num_columns - 1)]
                 bits = [sketch(v[x:y]) for x, y in zip(o, o[1:], strict=False)]
-                small = np.array([folded(np.frombuffer(x, np.uint8), 32) for x in bits], np.uint8).reshape(hi - lo, 32).view(np.int64)
-                yield pa.record_batch([*own, pa.array(np.diff(o)), binary_column(v, o), pa.array(bits, pa.binary()), *(pa.array(np.ascontiguousarray(small[:, i])) for i in range(4))], [*b.schema.names[:-1], "n", "toks", "bits", "s0", "s1", "s2", "s3"])
+                small = [folded(np.frombuffer(x, np.uint8), next((w for w in SMALL if 16 * w >= 3 * n), SMALL[-1])).tobytes() for x, n in zip(bits, np.diff(o).tolist(), strict=True)]
+                yield pa.record_batch([*own, pa.array(np.diff(o)), binary_column(v, o), pa.array(bits, pa.binary()), pa.array(small, pa.binary())], [*b.schema.names[:-1], "n", "toks", "bits", "small"])
 
     return run
 
@@ -333,7 +334,7 @@ def jaccard_components(spark: SparkSession, docs: DataFrame, num: int = 80, den:
         pairs = s.save(votes.groupBy("id").agg(F.max_by("hub", F.struct("count", -F.col("hub"))).alias("b")).select(F.col("id").alias("a"), "b"))
         s.drop(early, hub)
         ids = s.save(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct())
-        sets = s.save(likely_in(known, "doc_id", ids).join(ids.hint("shuffle_hash"), "doc_id").select(F.col("doc_id").alias("id"), "text").mapInArrow(tidy(_sets(k)), "id long, n long, toks binary, bits binary, s0 long, s1 long, s2 long, s3 long"))
+        sets = s.save(likely_in(known, "doc_id", ids).join(ids.hint("shuffle_hash"), "doc_id").select(F.col("doc_id").alias("id"), "text").mapInArrow(tidy(_sets(k)), "id long, n long, toks binary, bits binary, small binary"))
         s.sweep()
         links = verified(s, pairs, sets, num, den)
         s.drop(sets)
@@ -353,7 +354,7 @@ def jaccard_components(spark: SparkSession, docs: DataFrame, num: int = 80, den:
             comps = s.save(shared.select("comp").distinct())
             due = s.save(label.join(comps, "comp").select(F.col("id").alias("doc_id"), "comp"))
             text = likely_in(known, "doc_id", due.select("doc_id")).join(due.hint("shuffle_hash"), "doc_id").select(F.col("doc_id").alias("id"), "comp", "text")
-            sets = s.save(text.mapInArrow(tidy(_sets(k)), "id long, comp long, n long, toks binary, bits binary, s0 long, s1 long, s2 long, s3 long"))
+            sets = s.save(text.mapInArrow(tidy(_sets(k)), "id long, comp long, n long, toks binary, bits binary, small binary"))
             s.sweep()
             rows = sets.select("id", "comp", "n", "toks").mapInArrow(tidy(_rows(num, den)), "key long, id long, comp long, n long, flag int")
             rows = s.save(likely_in(rows, "key", keys).join(keys, "key"))
@@ -368,14 +369,55 @@ def jaccard_components(spark: SparkSession, docs: DataFrame, num: int = 80, den:
         return s.save(out.unionByName(bare), keep=True)
 
 
-def _packed(key: str, flag: str) -> F.Column:
-    return F.shiftleft(key, 2).bitwiseOR(F.col(flag).cast("long"))
+def _near(num: int, den: int):
+    """The entries of a bucket to pairs (a, b) of sets of different components in one list, whose sizes and sketches allow them to be similar."""
+
+    def run(t: pa.Table) -> pa.Table:
+        order = np.argsort(t["key"].to_numpy(), kind="stable")
+        key, id_, comp, n, flag = (t[c].to_numpy()[order] for c in ("key", "id", "comp", "n", "flag"))
+        data, off = raw(t["small"].combine_chunks().take(pa.array(order)))
+        width, level = np.diff(off), {}
+        for w in SMALL[::-1]:  # sketches of at least w bytes, brought to w: their row in a matrix
+            rows = np.flatnonzero(width >= w)
+            place = np.full(len(key), -1)
+            place[rows] = np.arange(len(rows))
+            m = np.zeros((len(rows), w), np.uint8)
+            own = np.flatnonzero(width == w)
+            m[place[own]] = data[off[own][:, None] + np.arange(w)]
+            if 2 * w in level:
+                up, at = level[2 * w]
+                wide = np.flatnonzero(width > w)
+                m[place[wide]] = up[at[wide]].view(np.uint8)[:, :w] ^ up[at[wide]].view(np.uint8)[:, w:]
+            level[w] = m.view(np.uint64), place
+        found = [], []
+        i, step = np.arange(len(key)), 1
+        while len(i := i[i + step < len(key)]) and len(i := i[key[i] == key[i + step]]):  # lists lie together, so a longer step meets fewer of them
+            j = i + step
+            ok = (comp[i] != comp[j]) & (np.maximum(n[i], n[j]) * num <= np.minimum(n[i], n[j]) * den) & ((flag[i] | flag[j]) & EXACT > 0)
+            ok &= ((n[i] <= n[j]) & (flag[i] & PROBE > 0)) | ((n[j] <= n[i]) & (flag[j] & PROBE > 0))  # the smaller side probes
+            x, y = i[ok], j[ok]
+            for lo in range(0, len(x), 1 << 15):
+                a, b = x[lo : lo + (1 << 15)], y[lo : lo + (1 << 15)]
+                least = np.minimum(width[a], width[b])
+                for w in np.unique(least).tolist():
+                    m, place = level[w]
+                    p, q = a[least == w], b[least == w]
+                    apart = np.bitwise_count(m[place[p]] ^ m[place[q]]).sum(axis=1, dtype=np.int64)
+                    near = apart * (den + num) <= (n[p] + n[q]) * (den - num)
+                    found[0].append(np.minimum(id_[p], id_[q])[near])
+                    found[1].append(np.maximum(id_[p], id_[q])[near])
+            step += 1
+        a, b = (np.concatenate(c) if c else np.zeros(0, np.int64) for c in found)
+        both = np.unique(np.stack([a, b]), axis=1)
+        return pa.table({"a": pa.array(both[0], pa.int64()), "b": pa.array(both[1], pa.int64())})
+
+    return run
 
 
 def _across(s: Scratch, rows: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
     """Links between different components. Rounds first try one pair for each (entry, component), drawn anew each time, so that components grow together at a
-    cost in proportion to the entries; they end when few links are found. Then the pairs of sets that share an entry and still lie in different components are tried. The
-    join on entries compares sizes and 256-bit sketches, and leaves a pair out that the entry before in both sets' order has put out already."""
+    cost in proportion to the entries; they end when few links are found. Then the pairs of sets that share an entry and still lie in different components are tried: lists of entries
+    are dealt out whole, and their pairs compared by size and by sketches that grow with the sets, up to 2,048 bits; only pairs that may be similar leave the task."""
     done = s.save(s.spark.createDataFrame([], "a long, b long"))
     found, label = done, s.save(rows.select("id", "comp").distinct())
     now = rows
@@ -401,19 +443,9 @@ def _across(s: Scratch, rows: DataFrame, sets: DataFrame, num: int, den: int) ->
             s.sweep()
         if links < FEW * label.count():
             break
-    order = Window.partitionBy("id").orderBy("key", "flag")
-    now = now.select("key", "id", "comp", "n", "flag", *[F.lag(_packed("key", "flag"), i).over(order).alias(f"p{i}") for i in range(1, BEFORE + 1)])
-    now = s.save(now.join(sets.select("id", "s0", "s1", "s2", "s3"), "id"))
-    left = now.where(F.col("flag").bitwiseAND(PROBE) > 0).select("key", *[F.col(c).alias(f"x_{c}") for c in now.columns if c != "key"])
-    right = now.select("key", *[F.col(c).alias(f"y_{c}") for c in now.columns if c != "key"])
-    apart = sum((F.bit_count(F.col(f"x_s{i}").bitwiseXOR(F.col(f"y_s{i}"))) for i in range(4)), F.lit(0))
-    on = (left["key"] == right["key"]) & (F.col("x_comp") != F.col("y_comp")) & (F.col("x_n") <= F.col("y_n")) & (F.col("y_n") * num <= F.col("x_n") * den)
-    on &= (F.col("x_flag").bitwiseOR(F.col("y_flag")).bitwiseAND(EXACT) > 0) & (apart * (den + num) <= (F.col("x_n") + F.col("y_n")) * (den - num))
-    for i in range(1, BEFORE + 1):
-        for j in range(1, BEFORE + 1):  # the same key, probed by x, and an exact entry on one side
-            x, y = F.col(f"x_p{i}"), F.col(f"y_p{j}")
-            on &= ~F.coalesce((F.shiftright(x, 2) == F.shiftright(y, 2)) & (x.bitwiseAND(PROBE) > 0) & (x.bitwiseOR(y).bitwiseAND(EXACT) > 0), F.lit(False))
-    pairs = left.join(right, on).select(F.least("x_id", "y_id").alias("a"), F.greatest("x_id", "y_id").alias("b")).distinct()
+    buckets = max(partitions(s.spark), math.ceil(now.count() / LIST_ROWS))
+    now = now.join(sets.select("id", "small"), "id").withColumn("bucket", F.pmod(F.xxhash64("key"), F.lit(buckets)).cast("int"))
+    pairs = now.select("bucket", "key", "id", "comp", "n", "flag", "small").repartition(buckets, "bucket").groupBy("bucket").applyInArrow(_near(num, den), "a long, b long").distinct()
     pairs = s.save(pairs.join(done, ["a", "b"], "left_anti"))
     s.sweep()
     return s.save(found.unionByName(verified(s, pairs, sets, num, den)))

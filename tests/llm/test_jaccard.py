@@ -89,3 +89,26 @@ def test_given_documents(spark):
     rows = [(r.doc_id, r.text) for r in df.select("doc_id", "text").collect()]
     got = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard_components(spark, df).collect()}
     assert got == brute(rows)
+
+
+def test_drifting_copies_leave_no_pairs_of_unlike_sets():
+    import numpy as np
+    import pyarrow as pa
+
+    from sparsefront.llm.jaccard_join import EXACT, PROBE, SMALL, _near, folded, sketch
+
+    r = np.random.default_rng(5)
+    sets, rows = [], []
+    for size in (100, 600, 700, 1500):  # 70 % of each set is its group's, so two of a group have similarity 0.54; the last two have 0.9
+        base = r.integers(0, 2**63, size, dtype=np.uint64)
+        group = [np.r_[base[: 7 * size // 10], r.integers(0, 2**63, size - 7 * size // 10, dtype=np.uint64)] for _ in range(12)]
+        group.append(np.r_[group[-1][: size - size // 20], r.integers(0, 2**63, size // 20, dtype=np.uint64)])
+        for x in group:
+            w = next((w for w in SMALL if 16 * w >= 3 * size), SMALL[-1])
+            small = folded(np.frombuffer(sketch(x), np.uint8), w).tobytes()
+            rows += [(key, len(sets), len(sets), size, PROBE | EXACT, small) for key in (size, -size)]
+            sets.append(x)
+    t = pa.table(dict(zip(("key", "id", "comp", "n", "flag", "small"), map(list, zip(*rows, strict=True)), strict=True)))
+    t = t.set_column(4, "flag", t["flag"].cast(pa.int32())).set_column(5, "small", t["small"].cast(pa.binary()))
+    got = _near(80, 100)(t)
+    assert list(zip(got["a"].to_pylist(), got["b"].to_pylist(), strict=True)) == [(11, 12), (24, 25), (37, 38), (50, 51)]
