@@ -55,8 +55,7 @@ def main() -> None:
                 continue
             ms = cost.timed(lambda run=run, g=g, start=start: sink_noop(run(g, start)), 1, REPEAT)["mean"]
             times[f"bfs_{name}_{k}"], rates[f"bfs_{name}_{k}"] = round(ms / 1000, 3), round(cost.mteps(edges, ms), 4)
-        g.edges.unpersist()
-        g.vertices.unpersist()
+        g.release()
     pairs = [(times[f"bfs_{n}_spmv"], times[f"bfs_{n}_sfm_auto"]) for n in graphs if f"bfs_{n}_spmv" in times and f"bfs_{n}_sfm_auto" in times]
     print(json.dumps({"metric": "total seconds of the headline searches", "value": round(sum(v for k, v in times.items() if "_kron16_" not in k and not k.endswith("_auto")), 3), "unit": "sec", "queries": times, "sf": float(os.path.basename(sf_dir.rstrip("/")).removeprefix("sf") or 0), "mteps": rates, "speedup_sfm_over_spmv_geo_mean": round(cost.geo_mean([a / b for a, b in pairs]), 3) if pairs else None}))
 

@@ -55,8 +55,7 @@ def runtimes(graphs: dict[str, Graph], kernels: list[str], repeat: int = 3, dept
             for k in kernels:
                 t = cost.timed(lambda k=k, g=g, s=s: sink_noop(KERNELS[k](g, s, depth)), 1, repeat)["mean"]
                 rows.append((name, s, k, g.n(), g.m(), edges, t, cost.mteps(edges, t)))
-        g.edges.unpersist()
-        g.vertices.unpersist()
+        g.release()
     return spark.createDataFrame(rows, "graph string, source long, kernel string, n long, m long, edges long, ms double, mteps double")
 
 

@@ -347,3 +347,32 @@ def test_counted_products_are_not_joined(spark, monkeypatch):
     monkeypatch.setattr(multiply, "HELD", 0)
     assert sorted(map(tuple, fast.collect())) == got == sorted(map(tuple, multiply.spgemm(a, b, PLUS_PAIR).collect()))
     assert multiply.spgemm(a, b.limit(0), PLUS_PAIR).count() == 0
+
+
+def test_kept_graphs_lie_by_source(spark, noisy, monkeypatch):
+    """A kept graph's edges are neither moved nor sorted again, by sums over sources or products; what it gives is the same."""
+    want = sorted(map(tuple, noisy.degrees().collect()))
+    dense = vector.densify(noisy.vertices.where("id < 3").select(F.col("id").alias("i"), F.lit(True).alias("val")), noisy.vertices, False)
+    products = sorted(map(tuple, multiply.multiply_dense(noisy, dense, OR_AND).collect()))
+    monkeypatch.setattr(graph, "PART_ROWS", (1000, 10), raising=False)
+    g = graph.Graph(noisy.edges, noisy.vertices).cached()
+    try:
+        for df in (g.edges.groupBy("src").count(), g.edges.join(dense.select(F.col("i").alias("src")).hint("shuffle_hash"), "src")):
+            plan = df._jdf.queryExecution().executedPlan().toString().split("\n")
+            scan = next(k for k, line in enumerate(plan) if "InMemoryTableScan [src" in line)
+            assert not any("Exchange" in line or "Sort " in line for line in plan[:scan])
+        assert g.held is not None and g.degrees() is g.held
+        assert sorted(map(tuple, g.degrees().collect())) == want
+        assert sorted(map(tuple, multiply.multiply_dense(g, dense, OR_AND).collect())) == products
+        assert dist_of(traverse.bfs_direction_switch(g, 0)) == dist_of(traverse.bfs(noisy, 0)) == dist_of(traverse.bfs_fused(g, 0))
+    finally:
+        g.release()
+
+
+def test_both_directions_from_one_shuffle(spark):
+    rows = [(1, 2, 5), (2, 1, 3), (2, 1, 9), (4, 4, 7), (3, 1, None), (1, 3, 6), (-5, 2, 1), (7, None, 2), (None, 7, 1), (None, None, 4)]
+    e = graph.symmetrise(spark.createDataFrame(rows, "src long, dst long, w long"))
+    assert e._jdf.queryExecution().executedPlan().toString().count("Scan") == 1
+    got = list(map(tuple, e.collect()))
+    assert len(got) == 10 and set(got) == {(1, 2, 3), (2, 1, 3), (4, 4, 7), (1, 3, 6), (3, 1, 6), (-5, 2, 1), (2, -5, 1), (7, None, 1), (None, 7, 1), (None, None, 4)}
+    assert {r.id for r in graph.ends(e, False).collect()} == {1, 2, 3, 4, 7, -5, None}
