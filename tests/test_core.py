@@ -2,6 +2,7 @@
 
 import math
 import random
+from collections import Counter
 
 import numpy as np
 import pytest
@@ -10,6 +11,7 @@ from pyspark.sql import functions as F
 from sparsefront.functions.semiring import MAX_MIN, MIN_PLUS, OR_AND, PLUS_PAIR, PLUS_TIMES
 from sparsefront.operators import gather, layout, merge, multiply, vector
 from sparsefront.plans import cost, paths, primitives, traverse
+from sparsefront.session import conf_scope
 from sparsefront.sources import files, generate, graph
 
 TOY = [(0, 1), (0, 2), (1, 3), (2, 3), (2, 4), (4, 0)]
@@ -349,6 +351,28 @@ def test_counted_products_are_not_joined(spark, monkeypatch):
     assert multiply.spgemm(a, b.limit(0), PLUS_PAIR).count() == 0
 
 
+def test_right_factors_beyond_what_a_task_holds_are_counted_in_blocks(spark, monkeypatch):
+    """No join and no sum of elementary products, however large the right factor; only columns too large for any block are joined."""
+    r = random.Random(9)
+    a = [(r.randrange(30), r.randrange(40), 1) for _ in range(300)] + [(99, k % 40, 1) for k in range(200)] + [(98, 77, 1)]
+    b = [(r.randrange(45), r.randrange(-500, 500) * 8, 1) for _ in range(900)] + [(3, 5, 1)] * 9
+    long = [(k, 1001, 1) for k in range(40)]
+    frames = lambda rows: spark.createDataFrame(rows, "src long, dst long, w long")
+    monkeypatch.setattr(multiply, "HELD", 100)
+    monkeypatch.setattr(multiply, "OUT", 50)
+    with conf_scope(spark, {"spark.sql.execution.arrow.maxRecordsPerBatch": 7}):
+        for bite in (1 << 22, 20):
+            monkeypatch.setattr(multiply, "BITE", bite, raising=False)
+            for right in (b, b + long, long):
+                want = Counter((i, j) for i, k, _ in a for x, j, _ in right if x == k)
+                out = multiply.spgemm(frames(a), frames(right), PLUS_PAIR)
+                plan = out._jdf.queryExecution().optimizedPlan().toString()
+                assert plan.count("MapInArrow") > 9 or right is not b
+                assert right is not b or "Join" not in plan and "Aggregate" not in plan
+                got = [tuple(x) for x in out.collect()]
+                assert len(got) == len(want) and {(i, j): n for i, j, n in got} == want
+
+
 def test_kept_graphs_lie_by_source(spark, noisy, monkeypatch):
     """A kept graph's edges are neither moved nor sorted again, by sums over sources or products; what it gives is the same."""
     want = sorted(map(tuple, noisy.degrees().collect()))
