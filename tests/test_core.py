@@ -373,6 +373,16 @@ def test_right_factors_beyond_what_a_task_holds_are_counted_in_blocks(spark, mon
                 assert len(got) == len(want) and {(i, j): n for i, j, n in got} == want
 
 
+def test_keys_that_the_left_factor_lacks_make_no_blocks(spark, monkeypatch):
+    a = spark.range(200).selectExpr("id % 20 as src", "id % 10 as dst", "1L as w")
+    b = spark.range(4000).selectExpr("id % 400 as src", "id div 400 as dst", "1L as w")
+    want = sorted(map(tuple, multiply.spgemm(a, b, PLUS_PAIR).collect()))
+    monkeypatch.setattr(multiply, "HELD", 300)
+    out = multiply.spgemm(a, b, PLUS_PAIR)
+    assert out._jdf.queryExecution().optimizedPlan().toString().count("MapInArrow") == 1
+    assert sorted(map(tuple, out.collect())) == want and len(want) == 200
+
+
 def test_kept_graphs_lie_by_source(spark, noisy, monkeypatch):
     """A kept graph's edges are neither moved nor sorted again, by sums over sources or products; what it gives is the same."""
     want = sorted(map(tuple, noisy.degrees().collect()))
